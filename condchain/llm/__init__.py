@@ -1,0 +1,11 @@
+"""Operators of a training-data pipeline. Nothing outside this subpackage imports it.
+
+Functions that run on executors are pickled by value, so a session whose Python
+workers do not have the repository on their path can run them too.
+"""
+
+import sys
+
+from pyspark import cloudpickle
+
+cloudpickle.register_pickle_by_value(sys.modules[__name__])

@@ -1,0 +1,102 @@
+"""Links inside buckets of candidates, without making all pairs of a bucket.
+
+Only connectivity is wanted, so a pair inside one component need never be looked at.
+Pairs given first (neighbours in a sorted order, or each bucket's pivot) join most of each
+group; then the pairs of a bucket that lie in different components are looked at, all
+of them, so no link between different components is lost.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from condchain.llm.common import Kept
+from condchain.llm.components import connected_components
+
+
+def link(members: DataFrame, verify: Callable[[DataFrame], DataFrame], first: list[DataFrame], pivots: int = 6, factor: float = 2.0) -> DataFrame:
+    """(node, component) of the nodes that have a link; component: the smallest node.
+
+    ``members`` has (bucket, node) for buckets of two nodes or more and is read often, so
+    should be written already. ``verify`` takes pairs (a, b), a < b, and returns those that
+    hold. ``first`` has pairs to look at before whole buckets. While the pairs across
+    components number more than ``factor`` times the members, another round compares
+    each bucket's members with one pivot; after ``pivots`` such rounds, or sooner, all pairs
+    that are left are compared.
+    """
+    state = _State(verify)
+    for pairs in first:
+        state.look_at(state.across(pairs))
+    size, asked = members.count(), 0
+    while size:
+        m = state.labelled(members)
+        cells = m.groupBy("bucket", "c").agg(F.count("*").alias("n"))
+        # A bucket's largest component is one side of most pairs; the others are few.
+        mixed = Kept(cells.groupBy("bucket").agg(
+            F.max_by("c", F.struct("n", "c")).alias("main"), F.count("*").alias("cs"),
+            ((F.sum("n") * F.sum("n") - F.sum(F.col("n") * F.col("n"))) / 2).alias("pairs"),
+        ).where("cs > 1"))
+        left = mixed.df.agg(F.sum("pairs")).first()[0] or 0
+        if not left:
+            mixed.drop()
+            break
+        here = Kept(m.join(mixed.df.select("bucket", "main"), "bucket"))
+        all_of_them = left <= factor * size or asked >= pivots
+        if all_of_them:
+            x = here.df.where("c != main").select("bucket", F.col("node").alias("a"), F.col("c").alias("ca"), "main")
+            y = here.df.select("bucket", F.col("node").alias("b"), F.col("c").alias("cb"))
+            pairs = x.join(y, "bucket").where("ca != cb and (cb = main or ca < cb)")
+        else:
+            by = F.xxhash64("bucket", "node", F.lit(asked))
+            pivot = here.df.groupBy("bucket").agg(F.min_by(F.struct(F.col("node").alias("a"), F.col("c").alias("ca")), F.struct(by, "node")).alias("p"))
+            pairs = here.df.join(pivot.select("bucket", "p.*"), "bucket").where("c != ca").select("a", F.col("node").alias("b"))
+        state.look_at(pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
+        here.drop()
+        mixed.drop()
+        asked += 1
+        if all_of_them:
+            break
+    return state.result(members)
+
+
+class _State:
+    def __init__(self, verify):
+        self.verify, self.components, self.seen = verify, None, []
+
+    def labelled(self, members: DataFrame) -> DataFrame:
+        if self.components is None:
+            return members.select("bucket", "node", F.col("node").alias("c"))
+        return members.join(self.components.df.withColumnRenamed("component", "k"), "node", "left").select("bucket", "node", F.coalesce("k", "node").alias("c"))
+
+    def across(self, pairs: DataFrame) -> DataFrame:
+        pairs = pairs.select("a", "b").distinct()
+        if self.components is None:
+            return pairs
+        for side in ("a", "b"):
+            label = self.components.df.select(F.col("node").alias(side), F.col("component").alias(f"c{side}"))
+            pairs = pairs.join(label, side, "left")
+        return pairs.where(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b")
+
+    def look_at(self, pairs: DataFrame) -> None:
+        for kept in self.seen:
+            pairs = pairs.join(kept.df, ["a", "b"], "left_anti")
+        pairs = Kept(pairs)
+        self.seen.append(pairs)
+        edges = Kept(self.verify(pairs.df).select("a", "b"))
+        old, known = self.components, edges.df
+        if old is not None:
+            known = known.union(old.df.where("node != component").select("component", "node"))
+        self.components = Kept(connected_components(known))
+        edges.drop()
+        if old is not None:
+            old.drop()
+
+    def result(self, members: DataFrame) -> DataFrame:
+        for kept in self.seen:
+            kept.drop()
+        if self.components is None:
+            return members.select("node", F.col("node").alias("component")).limit(0)
+        return self.components.df
