@@ -17,7 +17,7 @@ from condchain.llm.common import Kept
 from condchain.llm.components import connected_components
 
 
-def link(members: DataFrame, verify: Callable[[DataFrame], DataFrame], first: list[DataFrame], pivots: int = 6, factor: float = 2.0) -> DataFrame:
+def link(members: DataFrame, verify: Callable[[DataFrame], DataFrame], first: list[DataFrame], pivots: int = 2, factor: float = 2.0, few: int = 0, extra: tuple[str, ...] = (), possible: str = "true") -> DataFrame:
     """(node, component) of the nodes that have a link; component: the smallest node.
 
     ``members`` has (bucket, node) for buckets of two nodes or more and is read often, so
@@ -25,9 +25,10 @@ def link(members: DataFrame, verify: Callable[[DataFrame], DataFrame], first: li
     hold. ``first`` has pairs to look at before whole buckets. While the pairs across
     components number more than ``factor`` times the members, another round compares
     each bucket's members with one pivot; after ``pivots`` such rounds, or sooner, all pairs
-    that are left are compared.
+    that are left are compared. ``few``: see ``connected_components``. ``possible`` is a condition on the columns
+    ``extra`` of two members, x.name and y.name, without which a pair can't hold; such pairs are not made.
     """
-    state = _State(verify)
+    state = _State(verify, few, extra)
     for pairs in first:
         state.look_at(state.across(pairs))
     size, asked = members.count(), 0
@@ -46,9 +47,8 @@ def link(members: DataFrame, verify: Callable[[DataFrame], DataFrame], first: li
         here = Kept(m.join(mixed.df.select("bucket", "main"), "bucket"))
         all_of_them = left <= factor * size or asked >= pivots
         if all_of_them:
-            x = here.df.where("c != main").select("bucket", F.col("node").alias("a"), F.col("c").alias("ca"), "main")
-            y = here.df.select("bucket", F.col("node").alias("b"), F.col("c").alias("cb"))
-            pairs = x.join(y, "bucket").where("ca != cb and (cb = main or ca < cb)")
+            x, y = here.df.where("c != main").alias("x"), here.df.alias("y")
+            pairs = x.join(y, F.expr(f"x.bucket = y.bucket and x.c != y.c and (y.c = y.main or x.c < y.c) and ({possible})")).select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))
         else:
             by = F.xxhash64("bucket", "node", F.lit(asked))
             pivot = here.df.groupBy("bucket").agg(F.min_by(F.struct(F.col("node").alias("a"), F.col("c").alias("ca")), F.struct(by, "node")).alias("p"))
@@ -63,13 +63,13 @@ def link(members: DataFrame, verify: Callable[[DataFrame], DataFrame], first: li
 
 
 class _State:
-    def __init__(self, verify):
-        self.verify, self.components, self.seen = verify, None, []
+    def __init__(self, verify, few, extra):
+        self.verify, self.few, self.extra, self.components, self.seen = verify, few, extra, None, []
 
     def labelled(self, members: DataFrame) -> DataFrame:
         if self.components is None:
-            return members.select("bucket", "node", F.col("node").alias("c"))
-        return members.join(self.components.df.withColumnRenamed("component", "k"), "node", "left").select("bucket", "node", F.coalesce("k", "node").alias("c"))
+            return members.select("bucket", "node", *self.extra, F.col("node").alias("c"))
+        return members.join(self.components.df.withColumnRenamed("component", "k"), "node", "left").select("bucket", "node", *self.extra, F.coalesce("k", "node").alias("c"))
 
     def across(self, pairs: DataFrame) -> DataFrame:
         pairs = pairs.select("a", "b").distinct()
@@ -89,7 +89,7 @@ class _State:
         old, known = self.components, edges.df
         if old is not None:
             known = known.union(old.df.where("node != component").select("component", "node"))
-        self.components = Kept(connected_components(known))
+        self.components = Kept(connected_components(known, few=self.few))
         edges.drop()
         if old is not None:
             old.drop()

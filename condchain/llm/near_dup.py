@@ -8,6 +8,10 @@ are looked at first and join most of each group. Then whatever pairs of a prefix
 in different components are all looked at (see ``linking``), so dense regions need no cap.
 Every link is confirmed on the full sets.
 
+In a dense region most members may be edited too much to be linked with anything. A shingle that no other
+document of a dense region has can't be shared, so the number of a document's other
+shingles bounds its similarity to each; whom the bound rules out isn't compared there.
+
 At similarity 0.8 a pair shares 4 values of a tree with chance 0.41, so the 24 trees miss it with
 chance 3e-6.
 """
@@ -20,6 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from condchain.llm.common import LOWER, MASK, NOT_SPACE, Kept, Powers, Rolling, mix, n_shuffle, text_slices, words_of
+from condchain.llm.components import FEW_EDGES
 from condchain.llm.linking import link
 
 
@@ -78,20 +83,22 @@ class Forest:
 
 
 def _describe(words: int, trees: int, depth: int):
-    schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("s1", pa.int64()), ("s2", pa.int64()), ("buckets", pa.list_(pa.int64())), ("tails", pa.list_(pa.int64()))])
+    schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("s1", pa.int64()), ("s2", pa.int64()), ("buckets", pa.list_(pa.int64())), ("tails", pa.list_(pa.int64())), ("sig", pa.binary())])
 
     def run(batches):
         forest = Forest(trees, depth)
         for batch in batches:
-            n, sums, keys = [], [], []
+            n, sums, keys, sig = [], [], [], []
             for h in shingle_sets(batch.column(1), words):
                 n.append(len(h))
                 sums.append((h.sum(dtype=np.uint64), np.bitwise_xor.reduce(mix(h + np.uint64(77)))) if len(h) else (np.uint64(0), np.uint64(0)))
-                keys.append(forest.keys(forest.signature(h)) if len(h) else (np.zeros(0, np.int64),) * 2)
+                v = forest.signature(h) if len(h) else None
+                keys.append((np.zeros(0, np.int64),) * 2 if v is None else forest.keys(v))
+                sig.append(b"" if v is None else v.astype(np.uint8).tobytes())
             offsets = np.concatenate([[0], np.cumsum([len(b) for b, _ in keys])]).astype(np.int32)
             lists = [pa.ListArray.from_arrays(offsets, np.concatenate([k[i] for k in keys] or [np.zeros(0, np.int64)])) for i in (0, 1)]
             s = np.array(sums, np.uint64).reshape(-1, 2).view(np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(s[:, 0]), pa.array(s[:, 1]), *lists], schema=schema)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(s[:, 0]), pa.array(s[:, 1]), *lists, pa.array(sig, pa.binary())], schema=schema)
 
     return run
 
@@ -99,8 +106,9 @@ def _describe(words: int, trees: int, depth: int):
 def _sets(words: int):
     def run(batches):
         for batch in batches:
-            found = [h.tobytes() for h in shingle_sets(batch.column(1), words)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found, pa.large_binary()).cast(pa.binary())], names=["node", "hashes"])
+            found = [h.view(np.int64) for h in shingle_sets(batch.column(1), words)]
+            offsets = np.concatenate([[0], np.cumsum([len(h) for h in found])]).astype(np.int32)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(offsets, np.concatenate([*found, np.zeros(0, np.int64)]))], names=["node", "hashes"])
 
     return run
 
@@ -139,13 +147,28 @@ def _neighbours(batches):
         yield out(*last, np.array([True]))
 
 
+def _may_be_alike(percent: int):
+    """Drops pairs whose signatures agree so rarely that their similarity can't be ``percent``: by five standard errors."""
+
+    def run(batches):
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            a, b = (np.frombuffer(b"".join(batch.column(k).to_pylist()), np.uint8).reshape(batch.num_rows, -1) for k in ("sa", "sb"))
+            n, p = a.shape[1], percent / 100
+            least = n * p - 5 * (n * p * (1 - p)) ** 0.5
+            yield batch.select(["a", "b"]).filter(pa.array((a == b).sum(axis=1) >= least))
+
+    return run
+
+
 def _alike(percent: int):
     def run(batches):
         for batch in batches:
             a, b = batch.column("ha"), batch.column("hb")
             good = []
             for x, y in zip(a, b):
-                x, y = (np.frombuffer(v.as_buffer(), np.uint64) for v in (x, y))
+                x, y = (v.values.to_numpy() for v in (x, y))
                 ok = 100 * min(len(x), len(y)) >= percent * max(len(x), len(y))
                 if ok:
                     both = np.concatenate([x, y])
@@ -158,7 +181,7 @@ def _alike(percent: int):
     return run
 
 
-def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, trees: int = 24, depth: int = 4, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, trees: int = 24, depth: int = 4, few_nodes: int = 1_000_000, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id, kept.
 
     Linked: 100 * intersection >= ``percent`` * union of the shingle sets. component_id is the
@@ -166,11 +189,12 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, trees: i
     Copies of one set are one node of the search. Null and empty texts have no shingles and
     are their own component. Rows that share a doc_id are one document for the links, and
     each gets a row. A null doc_id is linked with nothing, its component_id is null and it is kept.
-    Other columns are not looked at, whatever their names.
+    Other columns are not looked at, whatever their names. ``few_nodes``: ids of candidates are broadcast
+    if they are at most so many (8 bytes each); beyond that their texts are joined by a shuffle.
     """
     spark = docs.sparkSession
     plain = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
-    described = Kept(plain.mapInArrow(_describe(words, trees, depth), "doc_id long, n long, s1 long, s2 long, buckets array<long>, tails array<long>"))
+    described = Kept(plain.mapInArrow(_describe(words, trees, depth), "doc_id long, n long, s1 long, s2 long, buckets array<long>, tails array<long>, sig binary"))
     known = described.df.where("n > 0 and doc_id is not null")
     key = ["n", "s1", "s2"]
     sets = Kept(known.groupBy(*key).agg(F.min("doc_id").alias("node")))
@@ -181,11 +205,26 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, trees: i
         rows.repartitionByRange(n_shuffle(spark), *order).sortWithinPartitions(*order).select("bucket", "node")
         .mapInArrow(_neighbours, "bucket long, node long, prev long")
     )
-    members = near.df.select("bucket", "node")
-    nodes = members.select(F.col("node").alias("doc_id")).distinct()
-    full = Kept(plain.join(nodes, "doc_id", "left_semi").mapInArrow(_sets(words), "node long, hashes binary"))
+    nodes = near.df.select(F.col("node").alias("doc_id")).distinct()
+    if nodes.count() <= few_nodes:
+        nodes = F.broadcast(nodes)
+    full = Kept(plain.join(nodes, "doc_id", "left_semi").mapInArrow(_sets(words), "node long, hashes array<long>"))
+    sigs = Kept(known.join(nodes, "doc_id", "left_semi").select(F.col("doc_id").alias("node"), "sig").dropDuplicates(["node"]))
+
+    dense = near.df.groupBy("bucket").agg(F.count("*").alias("size")).where(F.col("size") > 16)
+    mark = near.df.join(dense, "bucket", "left").select("bucket", "node", F.col("size").isNotNull().alias("dense"))
+    mark = Kept(mark)
+    crowd = full.df.join(mark.df.where("dense").select("node").distinct(), "node", "left_semi")
+    alone = crowd.select("node", F.explode("hashes").alias("s")).groupBy("s").agg(F.count("*").alias("k"), F.min("node").alias("node")).where("k = 1")
+    size = full.df.groupBy("node").agg(F.max(F.size("hashes")).cast("long").alias("n"))
+    sizes = size.join(alone.groupBy("node").agg(F.count("*").alias("u")), "node", "left").select("node", "n", (F.col("n") - F.coalesce("u", F.lit(0))).alias("c"))
+    members = mark.df.join(sizes, "node").select("bucket", "node", "n", F.when(F.col("dense"), F.col("c")).otherwise(F.col("n")).alias("c"))
+    members = Kept(members.where(f"100 * c >= {percent} * n"))
 
     def verify(pairs: DataFrame) -> DataFrame:
+        for side in ("a", "b"):
+            pairs = pairs.join(sigs.df.select(F.col("node").alias(side), F.col("sig").alias(f"s{side}")), side)
+        pairs = pairs.select("a", "b", "sa", "sb").mapInArrow(_may_be_alike(percent), "a long, b long")
         for side in ("a", "b"):
             pairs = pairs.join(full.df.select(F.col("node").alias(side), F.col("hashes").alias(f"h{side}")), side)
         return pairs.select("a", "b", "ha", "hb").mapInArrow(_alike(percent), "a long, b long")
@@ -193,7 +232,10 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, trees: i
     pairs = near.df.where("prev is not null and prev != node").select(F.least("node", "prev").alias("a"), F.greatest("node", "prev").alias("b"), "bucket")
     # A few trees join most groups; the others then need to look at few pairs.
     some = pairs.where(F.pmod(F.xxhash64("a"), F.lit(8)) == F.pmod("bucket", F.lit(8)))
-    components = link(members, verify, [some, pairs])
+    possible = f"(100 + {percent}) * least(x.c, y.c) >= {percent} * (x.n + y.n)"
+    components = link(members.df, verify, [some, pairs], few=FEW_EDGES, extra=("n", "c"), possible=possible)
+    for k in (mark, members, sigs):
+        k.drop()
     near.drop()
     full.drop()
     label = sets.df.join(components.select("node", "component"), "node", "left").select(*key, F.coalesce("component", "node").alias("component"))
