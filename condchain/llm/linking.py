@@ -34,11 +34,11 @@ def link(members: DataFrame, verify: Callable[[DataFrame], DataFrame], first: li
     size, asked = members.count(), 0
     while size:
         m = state.labelled(members)
-        cells = m.groupBy("bucket", "c").agg(F.count("*").alias("n"))
+        cells = m.groupBy("bucket", "label").agg(F.count("*").alias("m"))
         # A bucket's largest component is one side of most pairs; the others are few.
         mixed = Kept(cells.groupBy("bucket").agg(
-            F.max_by("c", F.struct("n", "c")).alias("main"), F.count("*").alias("cs"),
-            ((F.sum("n") * F.sum("n") - F.sum(F.col("n") * F.col("n"))) / 2).alias("pairs"),
+            F.max_by("label", F.struct("m", "label")).alias("main"), F.count("*").alias("cs"),
+            ((F.sum("m") * F.sum("m") - F.sum(F.col("m") * F.col("m"))) / 2).alias("pairs"),
         ).where("cs > 1"))
         left = mixed.df.agg(F.sum("pairs")).first()[0] or 0
         if not left:
@@ -47,12 +47,12 @@ def link(members: DataFrame, verify: Callable[[DataFrame], DataFrame], first: li
         here = Kept(m.join(mixed.df.select("bucket", "main"), "bucket"))
         all_of_them = left <= factor * size or asked >= pivots
         if all_of_them:
-            x, y = here.df.where("c != main").alias("x"), here.df.alias("y")
-            pairs = x.join(y, F.expr(f"x.bucket = y.bucket and x.c != y.c and (y.c = y.main or x.c < y.c) and ({possible})")).select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))
+            x, y = here.df.where("label != main").alias("x"), here.df.alias("y")
+            pairs = x.join(y, F.expr(f"x.bucket = y.bucket and x.label != y.label and (y.label = y.main or x.label < y.label) and ({possible})")).select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))
         else:
             by = F.xxhash64("bucket", "node", F.lit(asked))
-            pivot = here.df.groupBy("bucket").agg(F.min_by(F.struct(F.col("node").alias("a"), F.col("c").alias("ca")), F.struct(by, "node")).alias("p"))
-            pairs = here.df.join(pivot.select("bucket", "p.*"), "bucket").where("c != ca").select("a", F.col("node").alias("b"))
+            pivot = here.df.groupBy("bucket").agg(F.min_by(F.struct(F.col("node").alias("a"), F.col("label").alias("other")), F.struct(by, "node")).alias("p"))
+            pairs = here.df.join(pivot.select("bucket", "p.*"), "bucket").where("label != other").select("a", F.col("node").alias("b"))
         state.look_at(pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
         here.drop()
         mixed.drop()
@@ -68,8 +68,8 @@ class _State:
 
     def labelled(self, members: DataFrame) -> DataFrame:
         if self.components is None:
-            return members.select("bucket", "node", *self.extra, F.col("node").alias("c"))
-        return members.join(self.components.df.withColumnRenamed("component", "k"), "node", "left").select("bucket", "node", *self.extra, F.coalesce("k", "node").alias("c"))
+            return members.select("bucket", "node", *self.extra, F.col("node").alias("label"))
+        return members.join(self.components.df.withColumnRenamed("component", "k"), "node", "left").select("bucket", "node", *self.extra, F.coalesce("k", "node").alias("label"))
 
     def across(self, pairs: DataFrame) -> DataFrame:
         pairs = pairs.select("a", "b").distinct()
