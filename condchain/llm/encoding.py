@@ -2,7 +2,7 @@
 
 Both public vocabularies split a text at white space before anything else, so a text's ids
 are those of its words (each with the one space before it) one after another. The library
-encodes each distinct word once per task and the texts are put together from that. A
+encodes each distinct word once and the texts are put together from that. A
 text that holds an added token's string goes through the library whole.
 """
 
@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import os
 import re
+import sys
 
 import numpy as np
 
@@ -26,8 +27,8 @@ def vocabulary(name: str) -> str:
 
 
 class Encoder:
-    def __init__(self, path: str, end_id: int | None = 2, most_words: int = 400_000):
-        """``most_words``: the cache is emptied beyond so many; that costs time only."""
+    def __init__(self, path: str, end_id: int | None = 2, most_words: int = 700_000):
+        """``most_words``: so many words are remembered, by all tasks that run in this process one after another; others are encoded again."""
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -35,25 +36,36 @@ class Encoder:
         self.added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.dtype = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4")
         self.end = np.array([] if end_id is None else [end_id], self.dtype).tobytes()
-        self.most_words, self.known = most_words, {}
+        self.most_words, self.known = most_words, sys.__dict__.setdefault("_condchain_words", {}).setdefault(path, {})
 
     def _library(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, self.dtype).tobytes() for e in self.tokenizer.encode_batch(texts, add_special_tokens=False)]
 
-    def __call__(self, texts):
-        """For each text (null: empty) its ids and the end id, as an array of ``dtype``."""
+    def __call__(self, texts, most_chars: int = 1 << 20):
+        """For each text (null: empty) its ids and the end id, as an array of ``dtype``.
+
+        New words of some texts go to the library in one call, since each call costs far more than a word.
+        """
+        some, size = [], 0
         for text in texts:
-            text = text or ""
-            if any(t in text for t in self.added):
-                data = self._library([text])[0]
-            else:
-                words = WORDS.findall(text)
-                if len(self.known) > self.most_words:
-                    self.known.clear()
-                try:
-                    data = b"".join(map(self.known.__getitem__, words))
-                except KeyError:
-                    new = list(set(words).difference(self.known))
-                    self.known.update(zip(new, self._library(new)))
-                    data = b"".join(map(self.known.__getitem__, words))
+            some.append(text or "")
+            size += len(some[-1])
+            if size > most_chars:
+                yield from self._some(some)
+                some, size = [], 0
+        yield from self._some(some)
+
+    def _some(self, texts: list[str]):
+        words = [None if any(t in text for t in self.added) else WORDS.findall(text) for text in texts]
+        new = set()
+        for w in words:
+            new.update(w or ())
+        new = list(new.difference(self.known))
+        if new:
+            self.known.update(zip(new, self._library(new)))
+        for text, w in zip(texts, words):
+            data = self._library([text])[0] if w is None else b"".join(map(self.known.__getitem__, w))
             yield np.frombuffer(data + self.end, self.dtype)
+        if len(self.known) > self.most_words:
+            for w in new:
+                del self.known[w]
