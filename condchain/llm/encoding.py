@@ -11,6 +11,7 @@ from __future__ import annotations
 import os
 import re
 import sys
+from array import array
 
 import numpy as np
 
@@ -39,7 +40,8 @@ class Encoder:
         self.most_words, self.known = most_words, sys.__dict__.setdefault("_condchain_words", {}).setdefault(path, {})
 
     def _library(self, texts: list[str]) -> list[bytes]:
-        return [np.array(e.ids, self.dtype).tobytes() for e in self.tokenizer.encode_batch(texts, add_special_tokens=False)]
+        kind = "H" if self.dtype.itemsize == 2 else "I"  # native order, which is little-endian wherever Spark runs
+        return [array(kind, e.ids).tobytes() for e in self.tokenizer.encode_batch(texts, add_special_tokens=False)]
 
     def __call__(self, texts, most_chars: int = 1 << 20):
         """For each text (null: empty) its ids and the end id, as an array of ``dtype``.
