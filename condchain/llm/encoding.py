@@ -37,12 +37,35 @@ class Encoder:
         self.added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.dtype = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4")
         self.end = np.array([] if end_id is None else [end_id], self.dtype).tobytes()
+        self.marks = [(m, ids[0]) for m in ("\n", " | ") if len(ids := self.tokenizer.encode(m, add_special_tokens=False).ids) == 1][:1]
         self.most_words, self.known = most_words, sys.__dict__.setdefault("_condchain_words", {}).setdefault(path, {})
 
     def _library(self, texts: list[str]) -> list[bytes]:
         kind = "H" if self.dtype.itemsize == 2 else "I"  # native order, which is little-endian wherever Spark runs
         return [array(kind, e.ids).tobytes() for e in self.tokenizer.encode_batch(texts, add_special_tokens=False)]
 
+    def _words(self, words: list[str], at_once: int = 100) -> list[bytes]:
+        """As ``_library``, for words: many stand in one text, between marks whose id no word can have.
+
+        Words that hold the mark, are white space, or whose marks can't be told apart go to the library one by one.
+        """
+        if not self.marks:
+            return self._library(words)
+        (mark, mark_id), size = self.marks[0], self.dtype.itemsize
+        sign = mark.strip() or mark
+        plain = [w for w in words if sign not in w and not w.isspace()]
+        found = {}
+        texts = [plain[k:k + at_once] for k in range(0, len(plain), at_once)]
+        for some, data in zip(texts, self._library([mark.join(t) + mark for t in texts])):
+            ends = np.flatnonzero(np.frombuffer(data, self.dtype) == mark_id)
+            if len(ends) == len(some):
+                edges = (ends * size).tolist()
+                found.update(zip(some, map(data.__getitem__, map(slice, [0, *(e + size for e in edges[:-1])], edges))))
+        rest = [w for w in words if w not in found]
+        if rest:
+            found.update(zip(rest, self._library(rest)))
+        return list(map(found.__getitem__, words))
+
     def __call__(self, texts, most_chars: int = 1 << 20):
         """For each text (null: empty) its ids and the end id, as an array of ``dtype``.
 
@@ -64,7 +87,7 @@ class Encoder:
             new.update(w or ())
         new = list(new.difference(self.known))
         if new:
-            self.known.update(zip(new, self._library(new)))
+            self.known.update(zip(new, self._words(new)))
         for text, w in zip(texts, words):
             data = self._library([text])[0] if w is None else b"".join(map(self.known.__getitem__, w))
             yield np.frombuffer(data + self.end, self.dtype)
