@@ -34,6 +34,17 @@ def filesystem(uri: str):
     return fs.FileSystem.from_uri(uri)
 
 
+def small_batches(spark: SparkSession, size: int = 4 << 20) -> None:
+    """Bounds the bytes that a task hands to Python at once: a batch is held by the JVM, by Python and by what is made of it.
+
+    It is a setting of the session that may change while it runs; a smaller one stays.
+    """
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    now = spark.conf.get(key).rstrip("b")
+    if not now.isdigit() or int(now) > size:
+        spark.conf.set(key, str(size))
+
+
 class Kept:
     """A DataFrame written to the shared folder, and how to remove it again."""
 

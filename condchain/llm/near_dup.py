@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from condchain.llm.common import LOWER, MASK, NOT_SPACE, Kept, Powers, Rolling, mix, n_shuffle, text_slices, words_of
+from condchain.llm.common import LOWER, MASK, NOT_SPACE, Kept, Powers, Rolling, mix, n_shuffle, small_batches, text_slices, words_of
 from condchain.llm.components import FEW_EDGES
 from condchain.llm.linking import link
 
@@ -193,6 +193,7 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, trees: i
     if they are at most so many (8 bytes each); beyond that their texts are joined by a shuffle.
     """
     spark = docs.sparkSession
+    small_batches(spark)
     plain = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
     described = Kept(plain.mapInArrow(_describe(words, trees, depth), "doc_id long, n long, s1 long, s2 long, buckets array<long>, tails array<long>, sig binary"))
     known = described.df.where("n > 0 and doc_id is not null")

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from condchain.llm.common import Kept
+from condchain.llm.common import Kept, small_batches
 from condchain.llm.encoding import Encoder
 
 
@@ -163,6 +163,7 @@ def pack(docs: DataFrame, tokenizer: str, capacity: int = 4096, end_id: int = 2,
     from 0 without gaps, and only the last one can have fewer than ``capacity`` tokens. An empty
     table gives no row.
     """
+    small_batches(docs.sparkSession)
     plain = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
     encoded = Kept(plain.mapInArrow(_encode(tokenizer, end_id, capacity), "doc_id long, part int, row long, n long, ids binary, whole array<long>, before long, rest int, rest_crc long, nth long")).df
     wide = 4 if Encoder(tokenizer, end_id).dtype.itemsize == 4 else 2

@@ -18,7 +18,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from condchain.llm.common import ALNUM, LOWER, Kept, Powers, Rolling, text_slices, words_of
+from condchain.llm.common import ALNUM, LOWER, Kept, Powers, Rolling, small_batches, text_slices, words_of
 
 KINDS = ("email", "ip", "card", "phone", "term")
 LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
@@ -160,6 +160,7 @@ def find_personal_data(docs: DataFrame, share: float = 0.9, support: int = 2, wi
     have both; all counts are over all documents. Null texts are empty; rows that share
     a doc_id have a row each and count each.
     """
+    small_batches(docs.sparkSession)
     plain = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
     found = Kept(plain.mapInArrow(_find(window), "doc_id long, part int, row long, spans array<struct<start:long,kind:long,end:long>>, near array<struct<entity:long,term:long,start:long,end:long>>")).df
     total = found.count()

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from condchain.llm.common import filesystem, n_shuffle, shared_folder
+from condchain.llm.common import filesystem, n_shuffle, shared_folder, small_batches
 from condchain.llm.encoding import Encoder
 
 NULL_ID = -(1 << 63)
@@ -33,6 +33,7 @@ def write_tokens(docs: DataFrame, tokenizer: str, folder: str | None = None, end
     doc_id stand by their texts. An empty table gives a folder without parts.
     """
     spark = docs.sparkSession
+    small_batches(spark)
     folder = folder or shared_folder(spark)
     filesystem(folder)[0].create_dir(filesystem(folder)[1])
 
