@@ -47,7 +47,7 @@ def url_verdicts(spark, sf_dir):
 def line_dedup(spark, sf_dir):
     from condchain.llm.line_dedup import dedup_lines
 
-    return dedup_lines(table(spark, sf_dir, "documents"), report=True)
+    return dedup_lines(table(spark, sf_dir, "documents"), report=True, least_words=1)
 
 
 def top_scores(spark, sf_dir):
