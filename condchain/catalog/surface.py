@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from condchain.functions.rng import u01
 from condchain.operators import metrics as M
+from condchain.operators.baselines import uniform_rows
 from condchain.sources import io
 from condchain.sources.tasks import LINE_KEY, TASKS, holdout, spec_for, table
 
@@ -52,6 +53,21 @@ def _baseline(spark, d):
     return M.dcr_baseline(M.closest_record(syn, real, spec, r), M.closest_record(real.where("uid <= 100"), real.where("uid > 100"), spec, r))
 
 
+def _closest_whole(real, syn, spec):
+    return M.closest_record(syn, real, spec, M.ranges_of(real, ["o_totalprice", "o_year"]))
+
+
+def _overfit_whole(real, syn, spec):
+    r = M.ranges_of(real, ["o_totalprice", "o_year"])
+    return M.dcr_overfit(*(M.closest_record(syn, real.where(f"uid % 4 = {k}"), spec, r) for k in (1, 3)))
+
+
+def _baseline_whole(real, syn, spec):
+    r = M.ranges_of(real, ["o_totalprice", "o_year"])
+    random = uniform_rows(real, spec, syn.count())
+    return M.dcr_baseline(M.closest_record(syn, real, spec, r), M.closest_record(random, real, spec, r))
+
+
 def _measure(f):
     def run(spark, d):
         real, syn, spec = _halves(spark, d)
@@ -159,6 +175,9 @@ def queries() -> dict:
         "a8_pair_contingency": _measure(lambda r, y, s: M.shape_categorical(r, y, [], [("o_orderstatus", "o_orderpriority")])),
         "a9_pair_mixed": _measure(lambda r, y, s: (lambda c: M.shape_categorical(M.binned(r, c), M.binned(y, c), [], [("o_orderstatus", "o_totalprice")]))(M.ranges_of(r, ["o_totalprice"]))),
         "a10_pair_score": _measure(M.pair_score),
+        "a12_dcr_whole": _measure(_closest_whole),
+        "a13_dcr_baseline_whole": _measure(_baseline_whole),
+        "a14_dcr_overfit_whole": _measure(_overfit_whole),
         "a12_dcr": _closest,
         "a13_dcr_baseline": _baseline,
         "a14_dcr_overfit": _overfit,

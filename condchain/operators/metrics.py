@@ -110,13 +110,17 @@ def row_distance(spec: TableSpec, ranges: dict[str, tuple[float, float]], left:
 
 
 def closest_record(syn: DataFrame, reference: DataFrame, spec: TableSpec, ranges, ident: str = "uid", most_reference: int = 50_000) -> DataFrame:
-    """(ident, distance) to the nearest reference row. Exact, for a reference of at most ``most_reference`` rows, which is
-    checked and then broadcast; of a larger one give a hash sample of the synthetic rows and blocks of the reference, and take the least."""
-    n = reference.limit(most_reference + 1).count()
-    if n > most_reference:
-        raise ValueError(f"more than {most_reference} reference rows: compare blocks of them")
-    pairs = syn.alias("a").crossJoin(F.broadcast(reference.select(*spec.names)).alias("b"))
-    return pairs.groupBy(F.col(f"a.{ident}").alias(ident)).agg(F.min(row_distance(spec, ranges)).alias("distance"))
+    """(ident, distance) to the nearest reference row, exact. Distinct reference rows are compared in blocks of about
+    ``most_reference``, each broadcast in turn, so the work is the product of both sizes."""
+    rows = reference.select(*spec.names).distinct()
+    blocks = max(1, -(-rows.count() // most_reference))
+    found = None
+    for k in range(blocks):
+        block = rows.where(F.pmod(F.xxhash64(*spec.names), F.lit(blocks)) == k)
+        pairs = syn.alias("a").crossJoin(F.broadcast(block).alias("b"))
+        one = pairs.groupBy(F.col(f"a.{ident}").alias(ident)).agg(F.min(row_distance(spec, ranges)).alias("distance"))
+        found = one if found is None else found.unionByName(one)
+    return found if blocks == 1 else found.groupBy(ident).agg(F.min("distance").alias("distance"))
 
 
 def dcr_baseline(syn_distances: DataFrame, random_distances: DataFrame) -> DataFrame:
