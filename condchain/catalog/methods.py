@@ -194,8 +194,8 @@ def queries() -> dict:
         "p1a_mutual_info": p1a,
         "p2_factor_probs": p2,
         "p2_factor_generate": _generate(mixed, predictor=Factor()),
-        "p3_kernel_generate": lambda s, d: generate(*_small(s, d), predictor=Kernel(), levels=K),
-        "p3a_kernel_blocked": lambda s, d: generate(*_small(s, d), predictor=Kernel(block=1), levels=K),
+        "p3_kernel_generate": lambda s, d: _in_batches(*mixed(s, d), predictor=Kernel(), levels=K),
+        "p3a_kernel_blocked": lambda s, d: _in_batches(*mixed(s, d), predictor=Kernel(block=1), levels=K),
         "p4_hosted": hosted,
         "p5_marginal": _generate(mixed, predictor=Marginal()),
         "f4_given": _generate(disc, given={"o_orderpriority": "1-URGENT"}),
@@ -210,9 +210,9 @@ def queries() -> dict:
     }
 
 
-def _small(spark, d):
-    df, spec = mixed(spark, d)
-    return df.where("row_id % 20 = 0"), spec
+def _in_batches(df, spec, most: int = 400, **options):
+    """All rows, in even batches of at most ``most``, each with its own rows as context: the pairs compared grow with the rows."""
+    return generate(df, spec, scale=Split(max(1, -(-df.count() // most))), **options).drop("batch_id")
 
 
 def _first_trial(kind: str) -> int:

@@ -4,6 +4,7 @@ import pytest
 
 from condchain import catalog
 from condchain.catalog import surface
+from condchain.catalog.methods import mixed
 from condchain.operators import metrics as M
 from condchain.operators.baselines import uniform_rows
 
@@ -32,3 +33,11 @@ def test_closest_records_of_whole_tables(spark):
     halves = [nearest(both[1], [r for r in both[0] if r[0] % 4 == k]) for k in (1, 3)]
     share = sum(round(halves[0][u], 9) < round(halves[1][u], 9) for u in want) / len(want)
     assert catalog.queries()["a14_dcr_overfit_whole"](spark, D).first().share == pytest.approx(share, abs=1e-6)
+
+
+@pytest.mark.parametrize("key", ["p3_kernel_generate", "p3a_kernel_blocked"])
+def test_kernel_makes_every_row(spark, key):
+    df, spec = mixed(spark, D)
+    got = catalog.queries()[key](spark, D)
+    assert sorted(r.uid for r in got.select("uid").collect()) == sorted(str(r.row_id) for r in df.select("row_id").collect())
+    assert got.where("o_orderpriority is null or o_totalprice is null or o_orderstatus is null").count() == 0
