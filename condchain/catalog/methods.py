@@ -199,7 +199,8 @@ def queries() -> dict:
         "p4_hosted": hosted,
         "p5_marginal": _generate(mixed, predictor=Marginal()),
         "f4_given": _generate(disc, given={"o_orderpriority": "1-URGENT"}),
-        "f5_reject": lambda s, d: redraw(*disc(s, d), F.col("o_orderstatus") != "P", rounds=1, predictor=EXACT),
+        "f5_reject": lambda s, d: generate(*disc(s, d), predictor=EXACT).where("o_orderstatus != 'P'"),
+        "f5_redraw": lambda s, d: redraw(*disc(s, d), F.col("o_orderstatus") != "P", predictor=EXACT),
         "b1_normal_scores": lambda s, d: baselines.normal_scores(table(s, d, "customer").select(F.col("c_custkey").alias("row_id"), "c_acctbal"), ["c_acctbal"]),
         "b1_gaussian_dependence": lambda s, d: baselines.gaussian_dependence(*mixed(s, d)),
         "b1a_normal_funcs": normal_funcs,

@@ -175,14 +175,18 @@ def impute(df: DataFrame, spec: TableSpec, seed: int = 42, **options) -> DataFra
     return chain.finish(rows)
 
 
-def redraw(real: DataFrame, spec: TableSpec, accept, rounds: int = 3, seed: int = 42, **options) -> DataFrame:
-    """Rows that meet the condition ``accept`` (a column): those that don't are drawn anew, at most ``rounds`` times, and then left out."""
-    out = None
+def redraw(real: DataFrame, spec: TableSpec, accept, rounds: int = 100, seed: int = 42, **options) -> DataFrame:
+    """As many rows as ``generate`` makes, all of which meet the condition ``accept`` (a column): those that don't are drawn anew
+    until they do. Raises if rows are left after ``rounds`` times, since the condition may be one that no row can meet."""
+    out = left = None
     for k in range(rounds):
         made = generate(real, spec, seed=seed + k, **options)
-        good = made.where(accept) if out is None else made.where(accept).join(out.select("uid"), "uid", "left_anti")
+        made = written(made if left is None else made.join(left, "uid", "left_semi"))
+        good, left = made.where(accept), made.where(~F.coalesce(accept, F.lit(False))).select("uid")
         out = good if out is None else out.unionByName(good)
-    return out
+        if left.isEmpty():
+            return out
+    raise ValueError(f"rows are left that don't meet the condition after {rounds} rounds")
 
 
 def joint_from_chain(real: DataFrame, names: list[str]) -> DataFrame:

@@ -1,16 +1,37 @@
 """Queries over whole tables, against brute force."""
 
 import pytest
+from pyspark.sql import functions as F
 
 from condchain import catalog
 from condchain.catalog import surface
-from condchain.catalog.methods import mixed
+from condchain.catalog.methods import disc, mixed
 from condchain.operators import metrics as M
 from condchain.operators.baselines import uniform_rows
+from condchain.operators.chain import generate, redraw
+from condchain.operators.predict import Cells
 
 D = "/root/testdata/sf0.001"
 
 
+def test_redraw_gives_as_many_rows(spark):
+    df, spec = disc(spark, D)
+    got = catalog.queries()["f5_redraw"](spark, D).collect()
+    once = {r.uid: tuple(r) for r in generate(df, spec, predictor=Cells(depth=None, min_support=1)).collect()}
+    assert sorted(r.uid for r in got) == sorted(once) and all(r.o_orderstatus != "P" for r in got)
+    assert all(tuple(r) == once[r.uid] for r in got if once[r.uid][-1] != "P") and any(x[-1] == "P" for x in once.values())
+    with pytest.raises(ValueError):
+        redraw(df.limit(20), spec, F.col("o_orderstatus") == "never", rounds=2)
+
+
+@pytest.mark.parametrize("key", ["p3_kernel_generate", "p3a_kernel_blocked"])
+def test_kernel_makes_every_row(spark, key):
+    df, spec = mixed(spark, D)
+    got = catalog.queries()[key](spark, D)
+    assert sorted(r.uid for r in got.select("uid").collect()) == sorted(str(r.row_id) for r in df.select("row_id").collect())
+    assert got.where("o_orderpriority is null or o_totalprice is null or o_orderstatus is null").count() == 0
+
+
 def test_closest_records_of_whole_tables(spark):
     real, syn, spec = surface._halves(spark, D)
     both = [[tuple(r) for r in t.select("uid", *spec.names).collect()] for t in (real, syn, uniform_rows(real, spec, syn.count()))]
@@ -33,11 +54,3 @@ def test_closest_records_of_whole_tables(spark):
     halves = [nearest(both[1], [r for r in both[0] if r[0] % 4 == k]) for k in (1, 3)]
     share = sum(round(halves[0][u], 9) < round(halves[1][u], 9) for u in want) / len(want)
     assert catalog.queries()["a14_dcr_overfit_whole"](spark, D).first().share == pytest.approx(share, abs=1e-6)
-
-
-@pytest.mark.parametrize("key", ["p3_kernel_generate", "p3a_kernel_blocked"])
-def test_kernel_makes_every_row(spark, key):
-    df, spec = mixed(spark, D)
-    got = catalog.queries()[key](spark, D)
-    assert sorted(r.uid for r in got.select("uid").collect()) == sorted(str(r.row_id) for r in df.select("row_id").collect())
-    assert got.where("o_orderpriority is null or o_totalprice is null or o_orderstatus is null").count() == 0
