@@ -1,10 +1,10 @@
-"""Personal data, and the terms near it that give it away.
+"""Personal data, and the terms beside it that give it away.
 
 E-mail addresses, IP addresses, card and phone numbers are found by patterns; each distinct
 value is a protected entity. A term reveals an entity as far as the corpus shows them together:
 with document counts, the pointwise mutual information of the term and the entity is
 compared with the entity's own information content, and a term that has more than a
-share of it discloses the entity. Such terms near the entity are spans of kind ``term``; a
+share of it discloses the entity. Such terms of a document that holds the entity are spans of kind ``term``; a
 sanitised text has them generalised (numbers, names) or removed.
 """
 
@@ -77,39 +77,37 @@ def _term_hashes(data: np.ndarray, offsets: np.ndarray, powers: Powers):
     return Rolling(data, powers)(starts, ends), rows
 
 
-def _find(window: int):
-    near = pa.struct([("entity", pa.int64()), ("term", pa.int64()), ("start", pa.int64()), ("end", pa.int64())])
+def _find():
+    word = pa.struct([("term", pa.int64()), ("start", pa.int64()), ("end", pa.int64())])
     span = pa.struct([("start", pa.int64()), ("kind", pa.int64()), ("end", pa.int64())])
-    schema = pa.schema([("doc_id", pa.int64()), ("part", pa.int32()), ("row", pa.int64()), ("spans", pa.list_(span)), ("near", pa.list_(near))])
+    schema = pa.schema([("doc_id", pa.int64()), ("part", pa.int32()), ("row", pa.int64()), ("spans", pa.list_(span)), ("entities", pa.list_(pa.int64())), ("words", pa.list_(word))])
 
-    def around(text, spans, powers):
+    def beside(text, spans, powers):
+        """The words of a text that aren't part of a span."""
         raw = np.frombuffer(text.encode(), np.uint8)
         hashes, _ = _term_hashes(raw, np.array([0, len(raw)]), powers)
-        words = [m.span() for m in TERM.finditer(text)]
-        starts, ends = (np.array(x) for x in zip(*words))
-        entity = [hash_text(_value(k, text[a:b]), powers) for a, k, b in spans]
-        inside = np.zeros(len(words), bool)
+        starts, ends = (np.array(x) for x in zip(*(m.span() for m in TERM.finditer(text))))
+        inside = np.zeros(len(starts), bool)
         for a, _, b in spans:
             inside[np.searchsorted(ends, a, side="right"):np.searchsorted(starts, b)] = True
-        found = set()
-        for (a, _, b), e in zip(spans, entity):
-            lo, hi = int(np.searchsorted(ends, a, side="right")), int(np.searchsorted(starts, b))
-            for k in [*range(max(0, lo - window), lo), *range(hi, min(len(words), hi + window))]:
-                if not inside[k] and ends[k] - starts[k] > 2:
-                    found.add((e, int(hashes[k].astype(np.int64)), int(starts[k]), int(ends[k])))
-        return sorted(found)
+        k = np.flatnonzero(~inside & (ends - starts > 2))
+        return pa.StructArray.from_arrays([pa.array(x[k].astype(np.int64)) for x in (hashes, starts, ends)], fields=list(word))
 
     def run(batches):
         powers, part, row = Powers(), TaskContext.get().partitionId(), 0
         for batch in batches:
-            spans, nears = [], []
+            spans, entities, words, upto = [], [], [pa.array([], word)], [0]
             for text in batch.column(1):
                 text = text.as_py() or ""
                 found = base_spans(text)
                 spans.append([{"start": a, "kind": k, "end": b} for a, k, b in found])
-                nears.append([dict(zip(("entity", "term", "start", "end"), x)) for x in around(text, found, powers)] if found else [])
+                entities.append(sorted({hash_text(_value(k, text[a:b]), powers) for a, k, b in found}))
+                if found:
+                    words.append(beside(text, found, powers))
+                upto.append(upto[-1] + (len(words[-1]) if found else 0))
             n = batch.num_rows
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([part] * n, pa.int32()), pa.array(range(row, row + n), pa.int64()), pa.array(spans, pa.list_(span)), pa.array(nears, pa.list_(near))], schema=schema)
+            lists = pa.ListArray.from_arrays(pa.array(upto, pa.int32()), pa.concat_arrays(words))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([part] * n, pa.int32()), pa.array(range(row, row + n), pa.int64()), pa.array(spans, pa.list_(span)), pa.array(entities, pa.list_(pa.int64())), lists], schema=schema)
             row += n
 
     return run
@@ -151,27 +149,31 @@ def _document_counts(batches):
         yield from out(*summed())
 
 
-def find_personal_data(docs: DataFrame, share: float = 0.9, support: int = 2, window: int = 8, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+def find_personal_data(docs: DataFrame, share: float = 0.9, support: int = 2, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """One row per document: doc_id and spans, an array of structs (start, kind, end), sorted by start and kind.
 
-    Kinds are numbered as in KINDS; offsets are code points, ends exclusive. A term within ``window``
-    words of an entity, of three characters at least, is a span if its mutual information with that entity is
+    Kinds are numbered as in KINDS; offsets are code points, ends exclusive. A term in a document
+    with an entity, of three characters at least, is a span if its mutual information with that entity is
     ``share`` of the entity's information content or more and ``support`` documents
-    have both; all counts are over all documents. Null texts are empty; rows that share
+    have both, anywhere; all counts are over all documents. Null texts are empty; rows that share
     a doc_id have a row each and count each.
     """
     small_batches(docs.sparkSession)
     plain = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
-    found = Kept(plain.mapInArrow(_find(window), "doc_id long, part int, row long, spans array<struct<start:long,kind:long,end:long>>, near array<struct<entity:long,term:long,start:long,end:long>>")).df
+    found = Kept(plain.mapInArrow(_find(), "doc_id long, part int, row long, spans array<struct<start:long,kind:long,end:long>>, entities array<long>, words array<struct<term:long,start:long,end:long>>")).df
     total = found.count()
-    near = found.where(F.size("near") > 0).select("part", "row", F.inline("near"))
-    both = near.select("part", "row", "entity", "term").distinct().groupBy("entity", "term").agg(F.count("*").alias("n")).where(F.col("n") >= support)
-    entities = near.select("part", "row", "entity").distinct().groupBy("entity").agg(F.count("*").alias("de"))
+    holds = found.select("part", "row", F.explode("entities").alias("entity"))
+    # An entity and a term are together in no more documents than the entity is, which leaves few entities.
+    entities = holds.groupBy("entity").agg(F.count("*").alias("de")).where(F.col("de") >= support)
+    holds = holds.join(entities, "entity").select("part", "row", "entity")
+    inside = found.join(holds.select("part", "row").distinct(), ["part", "row"], "left_semi").select("part", "row", F.inline("words"))
+    both = inside.select("part", "row", "term").distinct().join(holds, ["part", "row"]).groupBy("entity", "term").agg(F.count("*").alias("n")).where(F.col("n") >= support)
     terms = plain.mapInArrow(_document_counts, "term long, df long").groupBy("term").agg(F.sum("df").alias("dt"))
     information = F.log2(F.lit(float(total)) / F.col("de"))
     mutual = F.log2(F.col("n") * F.lit(float(total)) / (F.col("de") * F.col("dt")))
-    disclosing = both.join(entities, "entity").join(terms, "term").where((information > 0) & (mutual >= F.lit(share) * information)).select("entity", "term")
-    more = near.join(disclosing, ["entity", "term"]).groupBy("part", "row").agg(F.collect_set(F.struct("start", F.lit(KINDS.index("term")).cast("long").alias("kind"), "end")).alias("terms"))
+    disclosing = Kept(both.join(entities, "entity").join(terms, "term").where((information > 0) & (mutual >= F.lit(share) * information)).select("entity", "term")).df
+    told = holds.join(disclosing, "entity").select("part", "row", "term").distinct()
+    more = inside.join(told, ["part", "row", "term"]).groupBy("part", "row").agg(F.collect_set(F.struct("start", F.lit(KINDS.index("term")).cast("long").alias("kind"), "end")).alias("terms"))
     spans = F.when(F.col("terms").isNull(), F.col("spans")).otherwise(F.array_sort(F.concat("spans", "terms")))
     return found.select("doc_id", "part", "row", "spans").join(more, ["part", "row"], "left").select("doc_id", spans.alias("spans"))
 
