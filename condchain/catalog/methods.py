@@ -55,7 +55,7 @@ def _steps(source, n, keep):
 
 
 def m8_batch_equals_per_row(spark, d):
-    """Of 50 rows, each generated in a call of its own, how many equal the rows of the one batched call."""
+    """Of the 3 rows with the smallest ids, each generated in a call of its own, how many equal the rows of the one batched call."""
     df, spec = disc(spark, d)
     c = Chain(df, spec, EXACT)
     ids = [r.uid for r in df.select(F.col("row_id").cast("string").alias("uid")).orderBy("row_id").limit(3).collect()]

@@ -8,7 +8,7 @@ from condchain.catalog import surface
 from condchain.catalog.methods import disc, mixed
 from condchain.operators import metrics as M
 from condchain.operators.baselines import uniform_rows
-from condchain.operators.chain import generate, redraw
+from condchain.operators.chain import Chain, generate, redraw
 from condchain.operators.predict import Cells
 
 D = "/root/testdata/sf0.001"
@@ -54,3 +54,12 @@ def test_closest_records_of_whole_tables(spark):
     halves = [nearest(both[1], [r for r in both[0] if r[0] % 4 == k]) for k in (1, 3)]
     share = sum(round(halves[0][u], 9) < round(halves[1][u], 9) for u in want) / len(want)
     assert catalog.queries()["a14_dcr_overfit_whole"](spark, D).first().share == pytest.approx(share, abs=1e-6)
+
+
+def test_every_row_equals_its_own_call(spark):
+    df, spec = disc(spark, D)
+    df = df.orderBy("row_id").limit(12).localCheckpoint()
+    chain = Chain(df, spec, Cells(depth=None, min_support=1))
+    make = lambda ids: {tuple(r) for r in chain.finish(chain.run(spark.createDataFrame([(i,) for i in ids], "uid string"), spec.names, "o_orderstatus")).collect()}
+    ids = [str(r.row_id) for r in df.collect()]
+    assert len(make(ids)) == 12 and make(ids) == set().union(*(make([i]) for i in ids))
