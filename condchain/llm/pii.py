@@ -158,7 +158,7 @@ def find_personal_data(docs: DataFrame, share: float = 0.9, support: int = 2, do
     have both, anywhere; all counts are over all documents. Null texts are empty; rows that share
     a doc_id have a row each and count each.
     """
-    small_batches(docs.sparkSession)
+    small_batches(docs.sparkSession, 1 << 20)  # words of whole texts come back
     plain = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
     found = Kept(plain.mapInArrow(_find(), "doc_id long, part int, row long, spans array<struct<start:long,kind:long,end:long>>, entities array<long>, words array<struct<term:long,start:long,end:long>>")).df
     total = found.count()
