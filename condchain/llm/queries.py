@@ -25,7 +25,12 @@ def personal_data(spark, sf_dir):
 
     found = find_personal_data(table(spark, sf_dir, "documents"))
     base = F.filter("spans", lambda s: s["kind"] < 4)
-    counts = [F.size(F.filter("spans", lambda s, k=k: s["kind"] == k)).cast("long").alias(f"n_{KINDS[k]}") for k in range(4)]
+
+    def of_kind(k: int):
+        """The number of spans of a kind. The function given to filter must take one argument: of two the second is a position."""
+        return F.size(F.filter("spans", lambda s: s["kind"] == k)).cast("long").alias(f"n_{KINDS[k]}")
+
+    counts = [of_kind(k) for k in range(4)]
     return found.select("doc_id", *counts, F.sha2(described(base), 256).alias("base_sha256"), described(F.col("spans")).alias("spans"))
 
 
