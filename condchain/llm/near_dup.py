@@ -1,12 +1,13 @@
 """Near-duplicate documents by a forest of sorted MinHash orders.
 
 A document is its set of distinct word shingles. Each tree of the forest sorts all
-distinct sets by its own order of MinHash values; sets that share a prefix of ``depth``
-values are candidates of one another. Neighbours in the sorted order share the longest
-prefixes there are nearby, so in a dense region they are matched at greater depth; they
-are looked at first and join most of each group. Then whatever pairs of a prefix still lie
-in different components are all looked at (see ``linking``), so dense regions need no cap.
-Every link is confirmed on the full sets.
+distinct sets lexicographically by MinHash values of its own. Sets that share a prefix of ``depth``
+values are a region of the tree, and candidates of one another. Neighbours in the order have the longest common prefixes; they
+are looked at first, at a depth that suits the region: a row's prefix is lengthened until
+few rows share it, and rows that share that prefix are paired. That joins most of each group.
+Then, in every region whose members are still in several components, all members of different
+components are compared on their full sets, in blocks of bounded size: a block makes no rows but the links that join components,
+so dense regions need no cap. Every link is confirmed on the full sets.
 
 In a dense region most members may be edited too much to be linked with anything. A shingle that no other
 document of a dense region has can't be shared, so the number of a document's other
@@ -24,8 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from condchain.llm.common import LOWER, MASK, NOT_SPACE, Kept, Powers, Rolling, mix, n_shuffle, small_batches, text_slices, words_of
-from condchain.llm.components import FEW_EDGES
-from condchain.llm.linking import link
+from condchain.llm.components import FEW_EDGES, connected_components
 
 
 def shingle_sets(column: pa.Array, words: int):
@@ -56,6 +56,13 @@ def shingle_sets(column: pa.Array, words: int):
                 yield np.zeros(0, np.uint64)
 
 
+VALUE = 14  # bits of a value in the first ``depth`` = 4 values of an order, below the tree's number
+AFTER = 16  # bits of each of the 4 values that follow
+CROWD = 16  # rows that may share a prefix before it is lengthened
+NEAR = 3  # rows before a row, under its own prefix, that it is paired with
+BLOCK_ROWS, BLOCK_BYTES = 1500, 8 << 20  # of one side of a block
+
+
 class Forest:
     """Orders of MinHash values. ``trees`` orders start at different values of one signature."""
 
@@ -73,13 +80,21 @@ class Forest:
         return best >> np.uint64(32)
 
     def keys(self, signature: np.ndarray):
-        """Of each tree: a hash of its first ``depth`` values, and the next two values."""
-        v = signature.reshape(self.trees, self.depth)
-        bucket = np.arange(1, self.trees + 1, dtype=np.uint64) << np.uint64(40)
+        """Of each tree: its number and first ``depth`` values, and the next tree's values, each packed so that their order is the values' order."""
+        v = mix(signature).reshape(self.trees, self.depth)  # values of a minimum have few bits that vary
+        first = np.arange(self.trees, dtype=np.uint64)
+        after = np.zeros(self.trees, np.uint64)
         for k in range(self.depth):
-            bucket = mix(bucket ^ v[:, k]) * np.uint64(0x9E3779B97F4A7C15)
-        after = np.roll(v, -1, axis=0)
-        return mix(bucket).view(np.int64), ((after[:, 0] << np.uint64(32)) | after[:, -1]).view(np.int64)
+            first = (first << np.uint64(VALUE)) | (v[:, k] >> np.uint64(64 - VALUE))
+            after = (after << np.uint64(AFTER)) | (np.roll(v[:, k], -1) >> np.uint64(64 - AFTER))
+        return first.view(np.int64), after.view(np.int64)
+
+
+def common_prefix(first_a, after_a, first_b, after_b) -> np.ndarray:
+    """How many values two rows' orders have in common from the start: 4 to 8, or 0 if their regions differ."""
+    x = (after_a ^ after_b).view(np.uint64)
+    same = 4 + sum((x >> np.uint64(AFTER * k) == 0).astype(np.int8) for k in range(4))
+    return np.where(first_a == first_b, same, 0)
 
 
 def _describe(words: int, trees: int, depth: int):
@@ -114,37 +129,57 @@ def _sets(words: int):
 
 
 def _neighbours(batches):
-    """Of rows sorted by (bucket, tail, node): those whose bucket has more of them here or
-    lies at an end of this partition, each with the node before it in the bucket."""
-    names = ["bucket", "node", "prev"]
-
-    def out(b, n, p, keep):
-        return pa.RecordBatch.from_arrays([pa.array(b[keep]), pa.array(n[keep]), pa.array(p[keep], mask=p[keep] == NONE)], names=names)
+    """Of rows sorted by (region, after, node): (bucket, node, prev) with a row for each of them and one of the rows before it with which it
+    shares a prefix that few share, at most NEAR; and a row without prev for each that has company in its region or lies at an end of this partition."""
+    names, nothing = ["bucket", "node", "prev"], np.zeros(0, np.int64)
+    held, begin = [nothing] * 3, True
+
+    def out(rows, keep, start):
+        """The rows from ``start`` on; those before it were given out already and serve as neighbours."""
+        first, after, node = rows
+        n = len(first)
+        lcp = np.zeros(n, np.int8)
+        lcp[1:] = common_prefix(first[1:], after[1:], first[:-1], after[:-1])
+        depth = np.full(n, 8, np.int8)
+        for d in range(8, 3, -1):
+            run = np.cumsum(lcp < d)
+            size = np.bincount(run)[run]
+            depth[size <= CROWD] = d
+        at = np.arange(start, n)
+        kinds = [(at[keep[at]], None)]
+        for k in range(1, NEAR + 1):
+            i = at[at >= k]
+            kinds.append((i[(common_prefix(first[i], after[i], first[i - k], after[i - k]) >= np.maximum(depth[i], 4)) & (node[i] != node[i - k])], k))
+        own = np.concatenate([i for i, _ in kinds])
+        prev = np.concatenate([np.zeros(len(i), np.int64) if k is None else node[i - k] for i, k in kinds])
+        none = np.concatenate([np.full(len(i), k is None) for i, k in kinds])
+        return pa.RecordBatch.from_arrays([pa.array(first[own]), pa.array(node[own]), pa.array(prev, mask=none)], names=names)
+
+    def company(first, begin, end):
+        same = first[1:] == first[:-1]
+        keep = np.zeros(len(first), bool)
+        keep[1:] |= same
+        keep[:-1] |= same
+        if begin and len(first):
+            keep |= first == first[0]
+        if end and len(first):
+            keep |= first == first[-1]
+        return keep
 
-    NONE = np.int64(-(1 << 63))
-    first, last = None, None
+    seen = 0  # rows of ``held`` that were given out
     for batch in batches:
-        b, n = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1))
-        if not len(b):
+        rows = [np.concatenate([h, batch.column(i).to_numpy(zero_copy_only=False)]) for i, h in enumerate(held)]
+        if len(rows[0]) <= seen + CROWD:
+            held = rows
             continue
-        if first is None:
-            first = b[0]
-        p = np.full(len(b), NONE)
-        same = b[1:] == b[:-1]
-        p[1:][same] = n[:-1][same]
-        if last is not None:
-            if last[0][0] == b[0]:
-                p[0] = last[1][0]
-            b, n, p = (np.concatenate(x) for x in zip(last, (b, n, p)))
-            same = b[1:] == b[:-1]
-        keep = (p != NONE) | (b == first)
-        keep[:-1] |= same
-        keep[-1] = False  # what follows it is seen with the next batch
-        last = b[-1:], n[-1:], p[-1:]
-        if keep.any():
-            yield out(b, n, p, keep)
-    if last is not None:
-        yield out(*last, np.array([True]))
+        upto = len(rows[0]) - CROWD  # the last rows wait for what follows them
+        yield out([r[:upto] for r in rows], company(rows[0], begin, False)[:upto], seen)
+        back = max(0, upto - CROWD)
+        # Whether a region began with the partition's first row, or goes on from rows no longer held.
+        begin = begin and rows[0][back] == rows[0][0]
+        held, seen = [r[back:] for r in rows], upto - back
+    if len(held[0]):
+        yield out(held, company(held[0], begin, True), seen)
 
 
 def _may_be_alike(percent: int):
@@ -181,6 +216,114 @@ def _alike(percent: int):
     return run
 
 
+def _shared(sets: list, n_a: int) -> np.ndarray:
+    """How many shingles each of the first ``n_a`` sets shares with each of the others, or each set with each if ``n_a`` is all of them."""
+    all_of_them, values = n_a == len(sets), np.concatenate(sets)
+    own = np.repeat(np.arange(len(sets)), [len(x) for x in sets])
+    order = np.argsort(values, kind="stable")
+    values, own = values[order], own[order]
+    column = np.cumsum(np.concatenate([[True], values[1:] != values[:-1]])) - 1
+    size = np.bincount(column)[column] if len(column) else column
+    a, b = n_a, len(sets) - (0 if all_of_them else n_a)
+    flat = []
+    # Shingles that few have make few pairs; those that many have are multiplied as a matrix.
+    few = (size > 1) & (size <= CROWD)
+    o, c = own[few], column[few]
+    for k in range(1, CROWD):
+        i = np.flatnonzero(c[k:] == c[:-k])
+        x, y = o[i], o[i + k]
+        if all_of_them:
+            flat += [x * b + y, y * b + x]
+        else:
+            across = (x < n_a) & (y >= n_a)
+            flat.append(x[across] * b + y[across] - n_a)
+    inter = np.bincount(np.concatenate(flat), minlength=a * b).reshape(a, b).astype(np.float64)
+    o = own[size > CROWD]
+    c = np.unique(column[size > CROWD], return_inverse=True)[1]
+    if len(c):
+        width = max(64, (8 << 20) // (4 * len(sets)))
+        for lo in range(0, int(c[-1]) + 1, width):
+            x, y = np.searchsorted(c, [lo, lo + width])
+            m = np.zeros((len(sets), min(width, int(c[-1]) + 1 - lo)), np.float32)
+            m[o[x:y], c[x:y] - lo] = 1
+            inter += m[:a] @ (m if all_of_them else m[a:]).T
+    return inter
+
+
+def _joined(na, la, a, nb, lb, b, percent: int):
+    """Links between documents a and b with different labels, so many that what they join is joined: pairs of positions.
+
+    ``na``: sizes; ``la``: labels; ``a``: sets, as sorted arrays. The same list twice: links among its documents.
+    """
+    inter = _shared(a if a is b else [*a, *b], len(a))
+    alike = 100 * inter >= percent * (na[:, None] + nb[None, :] - inter)
+    names, at = np.unique(np.concatenate([la, lb]), return_inverse=True)
+    ia, ib, top = at[:len(a)], at[len(a):], np.arange(len(names))
+    for i in np.flatnonzero(alike.any(axis=1)):
+        js = np.flatnonzero(alike[i])
+        for t, j in zip(*np.unique(top[ib[js]], return_index=True)):
+            if t != top[ia[i]]:
+                yield i, js[j]
+                top[top == t] = top[ia[i]]
+
+
+def _blocks(percent: int):
+    """Rows (bucket, lo, hi, part, node, label, hashes) sorted by (bucket, lo, hi) -> links (a, b) of each block: of part lo with part hi."""
+
+    def links(rows):
+        t = pa.Table.from_batches(rows).combine_chunks()
+        part, node, label = (t.column(k).to_numpy() for k in ("part", "node", "label"))
+        lists = t.column("hashes").chunk(0)
+        values, at = lists.values.to_numpy(), lists.offsets.to_numpy().tolist()  # a slice has the values of its whole batch
+        sets = [values[x:y] for x, y in zip(at[:-1], at[1:])]
+        n = np.array([len(x) for x in sets])
+        a, b = (np.flatnonzero(part == t.column(k)[0].as_py()) for k in ("lo", "hi"))
+        if len(a) and len(b):
+            x = n[a], label[a], [sets[k] for k in a]
+            y = x if t.column("lo")[0] == t.column("hi")[0] else (n[b], label[b], [sets[k] for k in b])
+            for i, j in _joined(*x, *y, percent):
+                yield int(node[a[i]]), int(node[b[j]])
+
+    def run(batches):
+        found, held, last = [], [], None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            key = np.stack([batch.column(k).to_numpy() for k in range(3)])
+            cuts = [0, *(np.flatnonzero((key[:, 1:] != key[:, :-1]).any(axis=0)) + 1).tolist(), batch.num_rows]
+            for x, y in zip(cuts[:-1], cuts[1:]):
+                now = tuple(key[:, x])
+                if held and now != last:
+                    found += links(held)
+                    held = []
+                held.append(batch.slice(x, y - x))
+                last = now
+            if found:
+                yield pa.RecordBatch.from_pydict({"a": pa.array([p for p, _ in found], pa.int64()), "b": pa.array([q for _, q in found], pa.int64())})
+                found = []
+        if held:
+            found = list(links(held))
+            yield pa.RecordBatch.from_pydict({"a": pa.array([p for p, _ in found], pa.int64()), "b": pa.array([q for _, q in found], pa.int64())})
+
+    return run
+
+
+def blocks(members: DataFrame) -> DataFrame:
+    """(bucket, lo, hi, part, node, label) from (bucket, node, label, n): of each bucket with several labels its members in parts, once for each block that a part is in.
+
+    The members of a bucket's largest label are one another's company already, so their parts meet those of the others only.
+    """
+    cells = members.groupBy("bucket", "label").agg(F.count("*").alias("m"), F.sum("n").alias("size"))
+    whole = cells.groupBy("bucket").agg(F.max(F.struct("m", "label", "size")).alias("main"), F.sum("m").alias("m"), F.sum("size").alias("size"), F.count("*").alias("labels")).where("labels > 1")
+    parts = lambda m, size: F.greatest(F.ceil(m / BLOCK_ROWS), F.ceil(8 * size / BLOCK_BYTES), F.lit(1)).cast("int")
+    whole = whole.select("bucket", F.col("main.label").alias("main"), parts(F.col("m") - F.col("main.m"), F.col("size") - F.col("main.size")).alias("others"), parts(F.col("main.m"), F.col("main.size")).alias("mains"))
+    by = F.xxhash64("node", "bucket")
+    dealt = members.join(whole, "bucket").withColumn("part", F.when(F.col("label") == F.col("main"), F.col("others") + F.pmod(by, "mains")).otherwise(F.pmod(by, "others")).cast("int"))
+    meets = F.when(F.col("label") == F.col("main"), F.expr("sequence(0, others - 1)")).otherwise(F.expr("sequence(0, others + mains - 1)"))
+    dealt = dealt.select("bucket", "node", "label", "part", F.explode(meets).alias("other"))
+    return dealt.select("bucket", F.least("part", "other").alias("lo"), F.greatest("part", "other").alias("hi"), "part", "node", "label")
+
+
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, trees: int = 24, depth: int = 4, few_nodes: int = 1_000_000, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id, kept.
 
@@ -200,28 +343,19 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, trees: i
     key = ["n", "s1", "s2"]
     sets = Kept(known.groupBy(*key).agg(F.min("doc_id").alias("node")))
     one_each = described.df.join(sets.df.select(*key, F.col("node").alias("doc_id")), [*key, "doc_id"], "left_semi")
-    rows = one_each.select("doc_id", F.inline(F.arrays_zip("buckets", "tails"))).toDF("node", "bucket", "tail")
+    rows = one_each.select("doc_id", F.inline(F.arrays_zip("buckets", "tails"))).toDF("node", "bucket", "tail")  # of each tree
     order = ["bucket", "tail", "node"]
     near = Kept(
-        rows.repartitionByRange(n_shuffle(spark), *order).sortWithinPartitions(*order).select("bucket", "node")
+        rows.repartitionByRange(n_shuffle(spark), *order).sortWithinPartitions(*order).select("bucket", "tail", "node")
         .mapInArrow(_neighbours, "bucket long, node long, prev long")
     )
-    nodes = near.df.select(F.col("node").alias("doc_id")).distinct()
+    inside = near.df.where("prev is null").select("bucket", "node")
+    nodes = inside.select(F.col("node").alias("doc_id")).distinct()
     if nodes.count() <= few_nodes:
         nodes = F.broadcast(nodes)
     full = Kept(plain.join(nodes, "doc_id", "left_semi").mapInArrow(_sets(words), "node long, hashes array<long>"))
     sigs = Kept(known.join(nodes, "doc_id", "left_semi").select(F.col("doc_id").alias("node"), "sig").dropDuplicates(["node"]))
 
-    dense = near.df.groupBy("bucket").agg(F.count("*").alias("size")).where(F.col("size") > 16)
-    mark = near.df.join(dense, "bucket", "left").select("bucket", "node", F.col("size").isNotNull().alias("dense"))
-    mark = Kept(mark)
-    crowd = full.df.join(mark.df.where("dense").select("node").distinct(), "node", "left_semi")
-    alone = crowd.select("node", F.explode("hashes").alias("s")).groupBy("s").agg(F.count("*").alias("k"), F.min("node").alias("node")).where("k = 1")
-    size = full.df.groupBy("node").agg(F.max(F.size("hashes")).cast("long").alias("n"))
-    sizes = size.join(alone.groupBy("node").agg(F.count("*").alias("u")), "node", "left").select("node", "n", (F.col("n") - F.coalesce("u", F.lit(0))).alias("c"))
-    members = mark.df.join(sizes, "node").select("bucket", "node", "n", F.when(F.col("dense"), F.col("c")).otherwise(F.col("n")).alias("c"))
-    members = Kept(members.where(f"100 * c >= {percent} * n"))
-
     def verify(pairs: DataFrame) -> DataFrame:
         for side in ("a", "b"):
             pairs = pairs.join(sigs.df.select(F.col("node").alias(side), F.col("sig").alias(f"s{side}")), side)
@@ -230,15 +364,30 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, trees: i
             pairs = pairs.join(full.df.select(F.col("node").alias(side), F.col("hashes").alias(f"h{side}")), side)
         return pairs.select("a", "b", "ha", "hb").mapInArrow(_alike(percent), "a long, b long")
 
-    pairs = near.df.where("prev is not null and prev != node").select(F.least("node", "prev").alias("a"), F.greatest("node", "prev").alias("b"), "bucket")
+    pairs = near.df.where("prev is not null").select(F.least("node", "prev").alias("a"), F.greatest("node", "prev").alias("b"), "bucket")
     # A few trees join most groups; the others then need to look at few pairs.
-    some = pairs.where(F.pmod(F.xxhash64("a"), F.lit(8)) == F.pmod("bucket", F.lit(8)))
-    possible = f"(100 + {percent}) * least(x.c, y.c) >= {percent} * (x.n + y.n)"
-    components = link(members.df, verify, [some, pairs], few=FEW_EDGES, extra=("n", "c"), possible=possible)
-    for k in (mark, members, sigs):
+    some = F.pmod(F.xxhash64("a"), F.lit(8)) == F.pmod(F.shiftright("bucket", VALUE * depth), F.lit(8))
+    components = None
+    for first in (pairs.where(some), pairs):
+        first = first.select("a", "b").distinct()
+        if components is not None:
+            for side in ("a", "b"):
+                first = first.join(components.df.select(F.col("node").alias(side), F.col("component").alias(f"c{side}")), side, "left")
+            first = first.where(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b")
+        components = _with_more(components, verify(first))
+    # In a region of more than CROWD members those that can't be alike to any are left out.
+    labelled = inside.join(components.df.withColumnRenamed("component", "label"), "node", "left").select("bucket", "node", F.coalesce("label", "node").alias("label"))
+    several = labelled.groupBy("bucket").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count("*").alias("size")).where("lo != hi").select("bucket", "size")
+    labelled = Kept(labelled.join(several, "bucket"))
+    crowd = full.df.join(labelled.df.where(F.col("size") > CROWD).select("node").distinct(), "node", "left_semi")
+    alone = crowd.select("node", F.explode("hashes").alias("s")).groupBy("s").agg(F.count("*").alias("k"), F.min("node").alias("node")).where("k = 1").groupBy("node").agg(F.count("*").alias("u"))
+    sizes = full.df.groupBy("node").agg(F.max(F.size("hashes")).cast("long").alias("n"))
+    members = labelled.df.join(sizes, "node").join(alone, "node", "left").where(f"size <= {CROWD} or 100 * (n - coalesce(u, 0)) >= {percent} * n").select("bucket", "node", "label", "n")
+    met = blocks(members).join(full.df, "node").select("bucket", "lo", "hi", "part", "node", "label", "hashes")
+    met = met.repartition(n_shuffle(spark), "bucket", "lo", "hi").sortWithinPartitions("bucket", "lo", "hi")
+    components = _with_more(components, met.mapInArrow(_blocks(percent), "a long, b long")).df
+    for k in (labelled, sigs, near, full):
         k.drop()
-    near.drop()
-    full.drop()
     label = sets.df.join(components.select("node", "component"), "node", "left").select(*key, F.coalesce("component", "node").alias("component"))
     found = described.df.select("doc_id", *key).join(label, key, "left")
     component = F.when((F.col("n") > 0) & F.col("doc_id").isNotNull(), F.col("component")).otherwise(F.col("doc_id"))
@@ -248,6 +397,14 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, trees: i
     )
 
 
+def _with_more(old: Kept | None, links: DataFrame) -> Kept:
+    """The components with more links: (node, component)."""
+    links = links.select("a", "b")
+    if old is not None:
+        links = links.union(old.df.where("node != component").select("component", "node"))
+    return Kept(connected_components(links, few=FEW_EDGES))
+
+
 def drop_near_duplicates(docs: DataFrame, **options) -> DataFrame:
     """The documents without those that are near copies of a kept one; one of each group stays.
 
