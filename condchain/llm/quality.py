@@ -16,7 +16,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from condchain.llm.common import NOT_SPACE, Powers, Rolling, mix, text_slices, words_of
+from condchain.llm.common import NOT_SPACE, Powers, Rolling, mix, small_batches, text_slices, words_of
+
+SLICE = 1 << 18  # bytes of texts whose n-grams are held at once, at least one text
 
 
 def held_out(doc_id: str = "doc_id"):
@@ -49,7 +51,7 @@ def _features(buckets: int):
         powers = Powers()
         for batch in batches:
             ids, counts = [], []
-            for _, data, offsets in text_slices(batch.column(1)):
+            for _, data, offsets in text_slices(batch.column(1), SLICE):
                 kinds = list(ngrams(data, offsets, powers, buckets))
                 for row in range(len(offsets) - 1):
                     found = np.concatenate([b[lo[row]:hi[row]] for b, lo, hi in kinds] + [[0]])
@@ -72,6 +74,7 @@ class QualityModel:
         Only the text is an input. Rows without a label or with a null id aren't used; with no
         rows at all, every score is 0.5. A doc_id with several rows or labels gives each of them.
         """
+        small_batches(docs.sparkSession, 1 << 20)
         known = labels.where(F.col(label).isNotNull() & F.col("doc_id").isNotNull() & ~held_out()).select("doc_id", F.col(label).cast("int").alias("label"))
         chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id", "label").limit(max_rows)
         texts = docs.select(F.col("doc_id"), F.col("text").cast("string").alias("text"))
@@ -101,12 +104,15 @@ class QualityModel:
         return cls((table @ (out[1] - out[0])).astype(np.float32), buckets)
 
     def score(self, docs: DataFrame) -> DataFrame:
-        """One row per document: doc_id, score (0 to 1, higher: label 1 likelier). Null texts count as empty."""
+        """One row per document: doc_id, score (0 to 1, higher: label 1 likelier). Null texts count as empty, repeated rows have a score each
+        and an empty table gives an empty one."""
+        small_batches(docs.sparkSession, 1 << 20)
         run = self._scorer(1, lambda batch, score: pa.RecordBatch.from_arrays([batch.column(0), pa.array(score)], names=["doc_id", "score"]))
         return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, score double")
 
     def keep(self, docs: DataFrame, least: float = 0.5) -> DataFrame:
-        """The documents that score ``least`` or more, with all their columns."""
+        """The documents that score ``least`` or more, with all their columns; a null text counts as empty."""
+        small_batches(docs.sparkSession, 1 << 20)
         run = self._scorer(docs.columns.index("text"), lambda batch, score: batch.filter(pa.array(score >= least)))
         return docs.mapInArrow(run, docs.schema)
 
@@ -117,7 +123,7 @@ class QualityModel:
             powers = Powers()
             for batch in batches:
                 parts = []
-                for _, data, offsets in text_slices(batch.column(column)):
+                for _, data, offsets in text_slices(batch.column(column), SLICE):
                     total, n = np.full(len(offsets) - 1, float(weights[0])), np.ones(len(offsets) - 1)
                     for found, lo, hi in ngrams(data, offsets, powers, buckets):
                         sums = np.concatenate([[0.0], np.cumsum(weights[found], dtype=np.float64)])
