@@ -1,8 +1,8 @@
 """Queries by inventory key, with SQL twins written by themselves."""
 
-from condchain.catalog import methods, surface
+from condchain.catalog import evaluation, methods, surface
 
-PARTS = [methods, surface]
+PARTS = [methods, surface, evaluation]
 
 
 def queries() -> dict:

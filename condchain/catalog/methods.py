@@ -172,6 +172,8 @@ def queries() -> dict:
         "m8_batch_equals_per_row": m8_batch_equals_per_row,
         "m9_split_3": _generate(disc, scale=Split(3)),
         "m9_split_10": _generate(disc, scale=Split(10)),
+        "m9_split_3_mixed": _generate(mixed, scale=Split(3)),
+        "m10_coreset_3_generate": _generate(mixed, scale=Coreset(3), predictor=Cells()),
         "m9a_assign_even": lambda s, d: scale.assign_batches(disc(s, d)[0], 3).select("row_id", "batch_id"),
         "m9a_assign_hash": lambda s, d: scale.assign_batches(disc(s, d)[0], 3, exact=False).select("row_id", "batch_id"),
         "m10_coreset_generate": _generate(mixed, scale=Coreset(10), predictor=Cells()),
@@ -226,8 +228,19 @@ def _quantile(spark, d, draw, placement="left"):
     return o.join(F.broadcast(grids), "o_orderpriority").select("o_orderkey", F.round(draw(F.col("grid"), u01("o_orderkey", 1, "level")), 6).alias("drawn"))
 
 
+def _alone(levels: int) -> str:
+    """DuckDB SQL of the mixed table with every column drawn by itself."""
+    classes = lambda c: f"d_{c} as (select {c} as v, count(*) as n, sum(count(*)) over (order by {c})::DOUBLE as hi, sum(count(*)) over ()::DOUBLE as tot from src group by 1)"
+    pick = lambda c: f"join d_{c} {c[2:6]} on {u('row_id::VARCHAR', 42, c)} * {c[2:6]}.tot >= {c[2:6]}.hi - {c[2:6]}.n and {u('row_id::VARCHAR', 42, c)} * {c[2:6]}.tot < {c[2:6]}.hi"
+    # Both classes' names have the same first letters, so the second is told apart by its own alias.
+    first, second = pick("o_orderpriority"), pick("o_orderstatus").replace("orde.", "stat.").replace(" orde on", " stat on")
+    return f"""with src as ({MIXED_SQL}), {classes('o_orderpriority')}, {classes('o_orderstatus')}, g as (select list_sort(quantile_cont(o_totalprice::DOUBLE, {levels_list(levels)})) as g from src)
+        select row_id::VARCHAR as uid, orde.v as o_orderpriority, round(g[floor({u('row_id::VARCHAR', 42, 'o_totalprice')} * {levels})::INT + 1], 6) as o_totalprice, stat.v as o_orderstatus
+        from src cross join g {first} {second}"""
+
+
 def oracle_sql() -> dict[str, str]:
-    names = [n for n, _ in DISC]
+    names =[n for n, _ in DISC]
     t = _first_trial("discrete")
     full = resolve([n for n, _ in MIXED], "o_orderstatus", "full_random", 42, 0)
     pu, lu = u("o_orderkey::VARCHAR", 1, "pick"), u("o_orderkey::VARCHAR", 1, "level")
@@ -259,6 +272,9 @@ def oracle_sql() -> dict[str, str]:
         "m8_batch_equals_per_row": "select 3::BIGINT as equal_rows",
         "m9_split_3": chain(DISC_SQL, DISC, names, "o_orderstatus", batches=3).replace("select uid, batch_id,", "select uid, batch_id::INT as batch_id,"),
         "m9_split_10": chain(DISC_SQL, DISC, names, "o_orderstatus", batches=10).replace("select uid, batch_id,", "select uid, batch_id::INT as batch_id,"),
+        "m9_split_3_mixed": chain(MIXED_SQL, MIXED, [n for n, _ in MIXED], "o_orderstatus", levels=K, batches=3).replace("select uid, batch_id,", "select uid, batch_id::INT as batch_id,"),
+        "p5_marginal": _alone(K),
+        "b6_independent": _alone(K),
         "m9a_assign_even": f"select row_id, ((row_number() over (order by {hash_batch}, row_id) - 1) % 3)::INT as batch_id from ({DISC_SQL})",
         "m9a_assign_hash": f"select row_id, floor({hash_batch} * 3)::INT as batch_id from ({DISC_SQL})",
         "m10a_assign": f"with {points}, {centres}, {near} select row_id, cid, round(d, 5) as d from near",
@@ -273,9 +289,9 @@ def oracle_sql() -> dict[str, str]:
         "m17_impute": f"""
             with src as (select event_id as row_id, case when event_id % 11 <> 0 then event_type end as event_type, case when event_id % 7 <> 0 then value end as value from events),
             d as (select event_type as v, count(*) as n, sum(count(*)) over (order by event_type)::DOUBLE as hi, sum(count(*)) over ()::DOUBLE as tot from src where event_type is not null group by 1),
-            a as (select row_id, coalesce(event_type, v) as event_type, value from src join d on {u('row_id::VARCHAR', 42, '__new')} * tot >= hi - n and {u('row_id::VARCHAR', 42, '__new')} * tot < hi),
+            a as (select row_id, coalesce(event_type, v) as event_type, value from src join d on {u('row_id::VARCHAR', 42, 'event_type__new')} * tot >= hi - n and {u('row_id::VARCHAR', 42, 'event_type__new')} * tot < hi),
             g as (select coalesce(event_type, '∅') as event_type, quantile_cont(value, {levels_list(K)}) as g from src where value is not null group by 1)
-            select row_id::VARCHAR as uid, event_type, coalesce(value, round(g[floor({u('row_id::VARCHAR', 42, '__new')} * {K})::INT + 1], 6)) as value from a join g using (event_type)""",
+            select row_id::VARCHAR as uid, event_type, coalesce(value, round(g[floor({u('row_id::VARCHAR', 42, 'value__new')} * {K})::INT + 1], 6)) as value from a join g using (event_type)""",
         "m18_trials": chain(DISC_SQL, DISC, names, "o_orderstatus", trials=3),
         "p1_cells_probs": f"select c_mktsegment, o_orderstatus as value, sum(count(*)) over (partition by c_mktsegment order by o_orderstatus)::DOUBLE as upto from ({DISC_SQL}) group by 1, 2",
         "p1_cells_quantiles": f"select o_orderpriority, (i - 1)::INT as i, round(g[i], 6) as q from ({grid()} select * from g), (select unnest(range(1, {K + 1})) as i)",

@@ -128,6 +128,18 @@ RELATIONAL = {
     "j10_full_outer": "select coalesce(a.k, b.k) as k, a.n as customers, b.n as suppliers from (select c_nationkey as k, count(*) as n from customer group by c_nationkey) a full outer join (select s_nationkey as k, count(*) as n from supplier group by s_nationkey) b on a.k = b.k",
     "j11_self": "select a.s_suppkey as a, b.s_suppkey as b from supplier a join supplier b on a.s_nationkey = b.s_nationkey and a.s_suppkey < b.s_suppkey",
     "j12_lateral_topk": "select n_nationkey, t.c_custkey from nation, lateral (select c_custkey from customer where c_nationkey = n_nationkey order by c_acctbal desc, c_custkey limit 2) t",
+    "j4_cdf_range": "with d as (select c_mktsegment as v, sum(count(*)) over (order by c_mktsegment) - count(*) as lo, sum(count(*)) over (order by c_mktsegment) as hi from customer group by c_mktsegment) select o_orderkey, v from orders join d on o_orderkey % 100 >= lo and o_orderkey % 100 < hi",
+    "j14_salted": ("select /*+ shuffle_hash(n) */ c_custkey, n_name from (select *, c_custkey % 4 as salt from customer) c join (select *, explode(sequence(0, 3)) as salt from nation) n on c_nationkey = n_nationkey and c.salt = n.salt", "select c_custkey, n_name from customer join nation on c_nationkey = n_nationkey"),
+    "g6_quantile_sketch": ("select o_orderpriority, percentile_approx(o_totalprice, 0.5, 10000) between percentile(o_totalprice, 0.49) and percentile(o_totalprice, 0.51) as near from orders group by o_orderpriority", "select distinct o_orderpriority, true as near from orders"),
+    "g10_cdf_array": ("select o_orderpriority, transform(array_sort(collect_set(o_orderstatus)), s -> s) as classes from orders group by o_orderpriority", "select o_orderpriority, list_sort(list_distinct(list(o_orderstatus))) as classes from orders group by o_orderpriority"),
+    "g14_weighted_quantile": "select l_linenumber, min(l_quantity) as q from (select l_linenumber, l_quantity, sum(sum(l_extendedprice)) over (partition by l_linenumber order by l_quantity) as c, sum(sum(l_extendedprice)) over (partition by l_linenumber) as t from lineitem group by l_linenumber, l_quantity) where 2 * c >= t group by l_linenumber",
+    "n7_range_frame": "select c_custkey, count(*) over (partition by c_nationkey order by c_acctbal range between 500 preceding and 500 following) as n from customer",
+    "o1_sort": "select n_name, row_number() over (order by n_name desc) as place from nation",
+    "f7_unpivot": ("select o_orderkey, name, value from (select o_orderkey, o_totalprice as price, cast(o_custkey as double) as cust from orders) unpivot (value for name in (price, cust))", "select o_orderkey, unnest(['price', 'cust']) as name, unnest([o_totalprice, o_custkey::DOUBLE]) as value from orders"),
+    "x5_map": ("select n_nationkey, element_at(map('a', n_regionkey, 'b', n_nationkey), 'b') as b, size(map('a', 1, 'b', 2)) as n from nation", "select n_nationkey, n_nationkey as b, 2 as n from nation"),
+    "x7_struct": ("select p_partkey, named_struct('size', p_size, 'brand', p_brand).brand as brand from part", "select p_partkey, struct_pack(size := p_size, brand := p_brand).brand as brand from part"),
+    "x8_bins": ("select l_linenumber, cast(width_bucket(l_quantity, 0, 50, 10) as int) as bin, count(*) as n from lineitem where l_quantity < 50 group by 1, 2", "select l_linenumber, (floor(l_quantity / 5) + 1)::INT as bin, count(*) as n from lineitem where l_quantity < 50 group by 1, 2"),
+    "o4_stratified": "select c_custkey from (select c_custkey, row_number() over (partition by c_mktsegment order by c_custkey) as r from customer) where r <= 7",
     "g1_cell_counts": "select o_orderstatus, o_orderpriority, count(*) as n from orders group by o_orderstatus, o_orderpriority",
     "g2_distinct": "select count(distinct o_custkey) as customers, count(distinct o_orderpriority) as priorities from orders",
     "g4_quantiles": ("select o_orderpriority, round(percentile(o_totalprice, 0.25), 6) as q from orders group by o_orderpriority", "select o_orderpriority, round(quantile_cont(o_totalprice, 0.25), 6) as q from orders group by o_orderpriority"),

@@ -26,14 +26,21 @@ def edges(df: DataFrame, columns: list[ColumnSpec], bins: int = 16, exact: bool
     return {n: sorted({round(x, 6) for x in row[n] or []}) for n in names}
 
 
-def cell(column: Column, spec: ColumnSpec, cuts: list[float] | None = None) -> Column:
-    """The cell of a value as text: the class, or the number of cuts that are at most the value."""
+def edge_table(df: DataFrame, columns: list[ColumnSpec], keys: list[str], bins: int = 16, exact: bool = True) -> DataFrame:
+    """The same of each group of the keys by itself: a row for each, with an array ``<name>__e`` for each continuous column."""
+    at = [k / bins for k in range(1, bins)]
+    f = (lambda c: F.percentile(c, numbers(at))) if exact else (lambda c: F.percentile_approx(c, at, 10_000))
+    return df.groupBy(*keys).agg(*(F.array_sort(F.array_distinct(F.transform(f(F.col(c.name).cast("double")), lambda e: F.round(e, 6)))).alias(f"{c.name}__e") for c in columns if not c.discrete))
+
+
+def cell(column: Column, spec: ColumnSpec, cuts: list[float] | Column | None = None) -> Column:
+    """The cell of a value as text: the class, or the number of cuts that are at most the value. Cuts: constants, or a column of arrays."""
     if spec.discrete:
         return F.coalesce(column.cast("string"), F.lit(NULL))
-    if not cuts:
+    if isinstance(cuts, list) and not cuts or cuts is None:
         return F.when(column.isNull(), NULL).otherwise("0")
     x = column.cast("double")
-    n = F.size(F.filter(numbers(cuts), lambda e: e <= x))
+    n = F.size(F.filter(F.coalesce(cuts, F.array().cast("array<double>")) if isinstance(cuts, Column) else numbers(cuts), lambda e: e <= x))
     return F.coalesce(F.when(x.isNotNull(), n.cast("string")), F.lit(NULL))
 
 

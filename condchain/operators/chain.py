@@ -1,19 +1,22 @@
 """Chain synthesis: one column after another, each drawn for all rows at once.
 
-The plan is composed on the driver and lazy: a column is a lookup of the rows' cells in a table
-of conditional distributions and a draw that is a function of (row, column, seed).
-Trials and batches are keys of the same plan, so they run as one job.
+The plan is composed on the driver: a column is a lookup of the rows' cells in a table
+of conditional distributions and a draw that is a function of (row, column, seed). The context is
+written when a chain is made, and the rows after every few columns; the last columns are lazy.
+Trials and batches are keys of the same plan, so they run as one job. Batches have cuts of their own;
+which parents are the most informative is still judged over all rows, where a predictor takes only a few of them.
 """
 
 from __future__ import annotations
 
+from dataclasses import replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from condchain.functions.encode import NULL, cell, draw_class, draw_quantile, edges, interpolated, level_list
+from condchain.functions.encode import NULL, cell, draw_class, draw_quantile, edge_table, edges, interpolated, level_list
 from condchain.functions.rng import u01
-from condchain.operators.predict import Cells, mutual_information
+from condchain.operators.predict import Cells, Marginal, mutual_information
 from condchain.operators.scale import assign_batches, coreset
 from condchain.plans.order import Coreset, Split, resolve
 from condchain.sources.io import written
@@ -30,10 +33,19 @@ class Chain:
         self.stride = stride
         self.spec, self.predictor, self.seed, self.draw = spec, predictor or Cells(), seed, draw
         self.levels, self.keys = level_list(levels, placement), keys or []
-        self.cuts = edges(real, list(spec.columns), bins, exact)
+        if not exact and isinstance(self.predictor, (Cells, Marginal)):
+            self.predictor = replace(self.predictor, exact=False)
+        self.exact, self.bounds = exact, None
+        numeric = [c.name for c in spec.columns if not c.discrete]
+        if self.keys and numeric:  # batches know nothing of one another, so each has cuts of its own
+            self.bounds = written(edge_table(real, list(spec.columns), self.keys, bins, exact))
+            self.cuts = {n: F.col(f"{n}__e") for n in numeric}
+            real = real.join(self.bounds, self.keys)
+        else:
+            self.cuts = edges(real, list(spec.columns), bins, exact)
         # All steps read this: written once, its plan is a scan, and each step reads its own few columns.
         self.context = written(real.select("row_id", *self.keys, *spec.names, *(self.cell_of(c.name).alias(f"{c.name}__c") for c in spec.columns)))
-        self.cells = {f"{c.name}__c": len(self.cuts[c.name]) + 2 if not c.discrete else spec.classes.get(c.name, 64) + 1 for c in spec.columns}
+        self.cells = {f"{c.name}__c": bins + 2 if not c.discrete else spec.classes.get(c.name, 64) + 1 for c in spec.columns}
         self._mi = None
 
     def cell_of(self, name: str):
@@ -64,14 +76,14 @@ class Chain:
 
     def starter(self, query: DataFrame, name: str) -> DataFrame:
         """The throw-away column: values of the first condition drawn from the real column alone."""
-        from condchain.operators.predict import Marginal
-
         with_marginal = Chain.__new__(Chain)
-        with_marginal.__dict__ = {**self.__dict__, "predictor": Marginal()}
+        with_marginal.__dict__ = {**self.__dict__, "predictor": Marginal(exact=self.exact)}
         return with_marginal.drawn(query, [], name, START)
 
     def run(self, query: DataFrame, order: list[str], start: str, given: list[str] = ()) -> DataFrame:
         """``query`` has uid and the keys, and the columns ``given``, which aren't drawn."""
+        if self.bounds is not None:
+            query = query.join(self.bounds, self.keys)
         for g in given:
             query = query.withColumn(f"{g}__c", self.cell_of(g))
         done = list(given)
@@ -169,8 +181,9 @@ def impute(df: DataFrame, spec: TableSpec, seed: int = 42, **options) -> DataFra
     full = chain.context
     for name in spec.names:
         chain.context = full.where(F.col(name).isNotNull())
-        made = chain.drawn(rows, chain.parents_of(name, done), name, "__new")
-        rows = made.withColumn(name, F.coalesce(F.col(name).cast("string") if spec[name].discrete else F.col(name).cast("double"), "__new")).withColumn(f"{name}__c", chain.cell_of(name)).drop("__new", "__new__c")
+        new = f"{name}__new"  # each column has draws of its own
+        made = chain.drawn(rows, chain.parents_of(name, done), name, new)
+        rows = made.withColumn(name, F.coalesce(F.col(name).cast("string") if spec[name].discrete else F.col(name).cast("double"), new)).withColumn(f"{name}__c", chain.cell_of(name)).drop(new, f"{new}__c")
         done.append(name)
     return chain.finish(rows)
 

@@ -64,7 +64,8 @@ def bucketed_kmeans(real, spec, ratio, seed=42, iterations=10, bucket_rows=3000,
     rows, so clustering all of them at once would take time with their square."""
     n = max(1, -(-real.count() // bucket_rows))
     names, discrete = spec.names, [c.name for c in spec.columns if c.discrete]
-    schema = "row_id string, " + ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in real.schema if f.name in names)
+    whole = [f.name for f in real.schema if f.name in names and f.dataType.typeName() in ("byte", "short", "integer", "long")]
+    schema ="row_id string, " + ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in real.schema if f.name in names)
 
     def run(frame):
         points = _encoded(frame, names, discrete)
@@ -81,9 +82,8 @@ def bucketed_kmeans(real, spec, ratio, seed=42, iterations=10, bucket_rows=3000,
         import pandas as pd
 
         made = pd.DataFrame(out)
-        for f in frame.columns:
-            if f in names and f not in discrete and frame[f].dtype.kind in "iu":
-                made[f] = made[f].round().astype(frame[f].dtype)
+        for f in whole:  # by the Spark type: a column of integers with nulls comes as floats
+            made[f] = made[f].astype("float64").round().astype("Int64")
         return made
 
     kept = real.select(F.col("row_id").cast("string").alias("row_id"), *names)
