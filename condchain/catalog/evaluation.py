@@ -14,7 +14,7 @@ from condchain.operators import metrics as M
 from condchain.operators.trained import Adversarial, Autoencoder, Diffusion, trained
 from condchain.sources.tasks import TASKS, spec_of, table
 
-SMALL = "part_price"
+SMALL = "turn_role"
 
 
 def _made(method):

@@ -56,7 +56,7 @@ def gaussian_dependence(real: DataFrame, spec: TableSpec, seed: int = 42, levels
             orders[c.name] = t.select(f"_v_{c.name}", ((upto - F.col("_n") / 2) / F.sum("_n").over(W.partitionBy())).alias(f"_m_{c.name}"))
     scored = _scored(real, spec, cuts, orders)
     pairs = [(a, b) for i, a in enumerate(names) for b in names[:i]]
-    corr = scored.agg(*(F.corr(f"z_{a}", f"z_{b}").alias(f"{a}|{b}") for a, b in pairs)).first() if pairs else {}
+    corr = scored.agg(*(F.try_divide(F.covar_pop(f"z_{a}", f"z_{b}"), F.stddev_pop(f"z_{a}") * F.stddev_pop(f"z_{b}")).alias(f"{a}|{b}") for a, b in pairs)).first() if pairs else {}
     matrix = np.eye(len(names))
     for a, b in pairs:
         i, j = names.index(a), names.index(b)
