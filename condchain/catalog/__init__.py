@@ -1,8 +1,8 @@
 """Queries by inventory key, with SQL twins written by themselves."""
 
-from condchain.catalog import evaluation, methods, surface
+from condchain.catalog import evaluation, methods, streams, surface
 
-PARTS = [methods, surface, evaluation]
+PARTS = [methods, surface, evaluation, streams]
 
 
 def queries() -> dict:
