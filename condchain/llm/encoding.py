@@ -28,8 +28,11 @@ def vocabulary(name: str) -> str:
 
 
 class Encoder:
-    def __init__(self, path: str, end_id: int | None = 2, most_words: int = 700_000):
-        """``most_words``: so many words are remembered, by all tasks that run in this process one after another; others are encoded again."""
+    def __init__(self, path: str, end_id: int | None = 2, most_words: int = 400_000):
+        """``most_words``: so many words are remembered, by all tasks that run in this process one after another; others are encoded again.
+
+        Half of them are words that were met in two batches or more and stay, the rest are the latest: most words occur only once.
+        """
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -38,11 +41,12 @@ class Encoder:
         self.dtype = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4")
         self.end = np.array([] if end_id is None else [end_id], self.dtype).tobytes()
         self.marks = [(m, ids[0]) for m in ("\n", " | ") if len(ids := self.tokenizer.encode(m, add_special_tokens=False).ids) == 1][:1]
-        self.most_words, self.known = most_words, sys.__dict__.setdefault("_condchain_words", {}).setdefault(path, {})
+        self.most_words = most_words
+        self.known, self.latest = sys.__dict__.setdefault("_condchain_words", {}).setdefault(path, ({}, {}))
 
     def _library(self, texts: list[str]) -> list[bytes]:
         kind = "H" if self.dtype.itemsize == 2 else "I"  # native order, which is little-endian wherever Spark runs
-        return [array(kind, e.ids).tobytes() for e in self.tokenizer.encode_batch(texts, add_special_tokens=False)]
+        return [array(kind, e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]  # ids without places, which nobody reads
 
     def _words(self, words: list[str], at_once: int = 100) -> list[bytes]:
         """As ``_library``, for words: many stand in one text, between marks whose id no word can have.
@@ -85,12 +89,24 @@ class Encoder:
         new = set()
         for w in words:
             new.update(w or ())
-        new = list(new.difference(self.known))
+        known, latest = self.known, self.latest
+        new = new.difference(known)
+        again = latest.keys() & new
+        known.update((w, latest[w]) for w in again)
+        new = list(new - again)
         if new:
-            self.known.update(zip(new, self._words(new)))
+            known.update(zip(new, self._words(new)))
         for text, w in zip(texts, words):
-            data = self._library([text])[0] if w is None else b"".join(map(self.known.__getitem__, w))
+            data = self._library([text])[0] if w is None else b"".join(map(known.__getitem__, w))
             yield np.frombuffer(data + self.end, self.dtype)
-        if len(self.known) > self.most_words:
-            for w in new:
-                del self.known[w]
+        half = self.most_words // 2
+        if len(latest) + len(new) > half:
+            latest.clear()
+        for w in new:
+            latest[w] = known.pop(w)
+        if len(known) > half:
+            for w in again:
+                latest[w] = known.pop(w)
+        else:
+            for w in again:
+                latest.pop(w, None)
