@@ -25,3 +25,22 @@ def test_kmeans_of_a_bucket():
     assert [v or None for v in scale._majority(frame["p"], dense, len(first))] == [v if isinstance(v, str) else None for v in most]
 
 
+@pytest.mark.parametrize("tile_rows", [7, 40, 40_000])
+def test_closest_of_odd_rows(spark, tile_rows):
+    """Nulls, values that aren't numbers, classes that the reference lacks and numbers outside its range, in small tiles."""
+    from condchain.operators import metrics as M
+    from condchain.sources.schema import ColumnSpec, TableSpec
+
+    r = np.random.default_rng(3)
+    spec = TableSpec((ColumnSpec("a", "discrete"), ColumnSpec("b", "discrete"), ColumnSpec("x", "continuous", "double"), ColumnSpec("y", "continuous", "double")), "b")
+
+    def made(n, wide):
+        some = lambda v, p: None if r.random() < p else v
+        return [(i, some(str(r.integers(3 + wide)), 0.1), some(str(r.integers(2)), 0.1), some(float(r.normal() * (1 + wide)), 0.1), float("nan") if r.random() < 0.05 else some(float(r.integers(5)), 0.1)) for i in range(n)]
+
+    syn, real = (spark.createDataFrame(made(n, w), "uid long, a string, b string, x double, y double") for n, w in ((150, 1), (200, 0)))
+    ranges = {"x": (-2.5, 2.5), "y": (0.0, 4.0)}
+    want = syn.alias("a").crossJoin(real.alias("b")).groupBy("a.uid").agg(F.min(M.row_distance(spec, ranges)).alias("d"))
+    got = {x.uid: x.distance for x in M.closest_record(syn, real, spec, ranges, most_reference=tile_rows).collect()}
+    assert got == pytest.approx({x.uid: x.d for x in want.collect()}, abs=2e-9)
+    assert M.closest_record(syn, real.limit(0), spec, ranges).count() == 0
