@@ -44,3 +44,46 @@ def test_closest_of_odd_rows(spark, tile_rows):
     got = {x.uid: x.distance for x in M.closest_record(syn, real, spec, ranges, most_reference=tile_rows).collect()}
     assert got == pytest.approx({x.uid: x.d for x in want.collect()}, abs=2e-9)
     assert M.closest_record(syn, real.limit(0), spec, ranges).count() == 0
+
+
+@pytest.mark.parametrize("block", [0, 1])
+def test_kernel_against_brute_force(spark, block):
+    """Distributions of rows in batches, from pairs of single rows."""
+    from condchain.operators.predict import Kernel
+    from condchain.sources.schema import ColumnSpec
+
+    r = np.random.default_rng(5)
+    made = lambda n: [(str(i), int(r.integers(2)), str(r.integers(3)), str(r.integers(4)), str(r.integers(3)), None if r.random() < 0.1 else float(r.integers(9))) for i in range(n)]
+    ctx, rows = made(120), made(40)
+    context = spark.createDataFrame(ctx, "row_id string, k int, a__c string, b__c string, c string, x double")
+    query = spark.createDataFrame([t[:4] for t in rows], "uid string, k int, a__c string, b__c string")
+    parents, kernel, levels = [("a__c", "a__c"), ("b__c", "b__c")], Kernel(block=block, top_k=9), [0.0, 0.25, 0.5, 0.75]
+    for y, at in ((ColumnSpec("c", "discrete"), 4), (ColumnSpec("x", "continuous", "double"), 5)):
+        got = {g.uid: g.dist for g in kernel.predict(context, query, parents, y, ["k"], {}, levels).collect()}
+        assert len(got) == 40
+        for uid, k, a, b, *_ in rows:
+            near = sorted((round(((a != t[2]) + (b != t[3])) / 2, 9), t[0], t[at]) for t in ctx if t[1] == k and (not block or a == t[2]))[:9]
+            pairs = sorted((v, i, np.exp(-d / 0.1)) for d, i, v in near if v is not None)
+            upto = np.cumsum([w for *_, w in pairs])
+            if y.discrete:
+                last = {v: u for (v, *_), u in zip(pairs, upto)}
+                assert got[uid]["values"] == list(last) and got[uid]["upto"] == pytest.approx(list(last.values()))
+            else:
+                assert got[uid]["grid"] == [pairs[min(int((upto <= p * upto[-1]).sum()), len(pairs) - 1)][0] for p in levels]
+
+
+def test_hosted_takes_batches(spark):
+    """Each batch is drawn from what the model says of its own rows."""
+    from condchain.operators.chain import generate
+    from condchain.operators.predict import Hosted
+    from condchain.plans.order import Split
+    from condchain.sources.tasks import spec_for
+
+    def model(context, query, y, levels):
+        return pd.DataFrame(np.ones((len(query), 1)), columns=[str(len(context))])
+
+    df = spark.range(50).select(F.col("id").alias("row_id"), (F.col("id") % 3).cast("string").alias("a"), (F.col("id") % 2).cast("string").alias("b"))
+    got = generate(df, spec_for(df, "b", ["a"]), predictor=Hosted(model, limit_rows=20), scale=Split(3)).collect()
+    assert len(got) == 50 and {r.b for r in got} == {"17", "16"}
+    with pytest.raises(Exception, match="more than 10 rows"):
+        generate(df, spec_for(df, "b", ["a"]), predictor=Hosted(model, limit_rows=10), scale=Split(3)).collect()
