@@ -87,3 +87,20 @@ def test_hosted_takes_batches(spark):
     assert len(got) == 50 and {r.b for r in got} == {"17", "16"}
     with pytest.raises(Exception, match="more than 10 rows"):
         generate(df, spec_for(df, "b", ["a"]), predictor=Hosted(model, limit_rows=10), scale=Split(3)).collect()
+
+
+@pytest.mark.parametrize("key", ["a16_speed_ratio", "a17_summary", "a18_collapse", "a22_delta", "m7c_monotone"])
+def test_reads_a_given_table_and_equals_sql(spark, key):
+    import duckdb
+
+    from condchain import catalog
+
+    d = "/root/testdata/sf0.01"
+    made = catalog.queries()[key](spark, d)
+    assert any(f.endswith((".parquet/orders.parquet", "/orders.parquet", "/events.parquet")) for f in made.inputFiles())
+    c = duckdb.connect()
+    for t in ("orders", "events"):
+        c.execute(f"create view {t} as select * from '{d}/{t}.parquet'")
+    want = c.execute(catalog.oracle_sql()[key]).fetchall()
+    assert made.columns == [x[0] for x in c.description]
+    assert sorted(map(tuple, made.collect())) == sorted(want) and len(want) > 2
