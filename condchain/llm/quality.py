@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from condchain.llm.common import NOT_SPACE, Powers, Rolling, mix, small_batches, text_slices, words_of
+from condchain.llm.common import NOT_SPACE, Powers, Rolling, give_back, mix, small_batches, text_slices, words_of
 
 SLICE = 1 << 18  # bytes of texts whose n-grams are held at once, at least one text
 
@@ -83,6 +83,7 @@ class QualityModel:
             (int(y), np.frombuffer(i, np.int32), np.frombuffer(c, np.float32) / np.float32(np.frombuffer(c, np.float32).sum()))
             for y, i, c in zip(*(rows.column(k).to_pylist() for k in ("label", "ids", "counts")))
         ]
+        del rows
         examples.sort(key=lambda e: (e[0], e[1].tobytes(), e[2].tobytes()))  # the order rows arrive in must not matter
         rng = np.random.default_rng(seed)
         table = rng.uniform(-1 / dims, 1 / dims, (buckets, dims)).astype(np.float32)
@@ -101,7 +102,10 @@ class QualityModel:
                 out -= np.outer(p, hidden)
                 table[ids] -= (share * len(ids) ** 0.5)[:, None] * back
                 done += 1
-        return cls((table @ (out[1] - out[0])).astype(np.float32), buckets)
+        made = cls((table @ (out[1] - out[0])).astype(np.float32), buckets)
+        del examples, table
+        give_back()
+        return made
 
     def score(self, docs: DataFrame) -> DataFrame:
         """One row per document: doc_id, score (0 to 1, higher: label 1 likelier). Null texts count as empty, repeated rows have a score each
