@@ -11,12 +11,14 @@ the table times that difference. That vector has a fixed size, whatever the corp
 
 from __future__ import annotations
 
+from itertools import groupby
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from condchain.llm.common import NOT_SPACE, Powers, Rolling, give_back, mix, small_batches, text_slices, words_of
+from condchain.llm.common import NOT_SPACE, Powers, Rolling, give_back, mix, release, small_batches, text_slices, words_of
 
 SLICE = 1 << 18  # bytes of texts whose n-grams are held at once, at least one text
 
@@ -57,12 +59,25 @@ def _features(buckets: int):
                     found = np.concatenate([b[lo[row]:hi[row]] for b, lo, hi in kinds] + [[0]])
                     u, c = np.unique(found, return_counts=True)
                     ids.append(u.astype(np.int32).tobytes())
-                    counts.append(c.astype(np.float32).tobytes())
+                    counts.append(c.astype(np.min_scalar_type(c.max())).tobytes())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(ids, pa.binary()), pa.array(counts, pa.binary())], names=["label", "ids", "counts"])
 
     return run
 
 
+def _shares(ids: np.ndarray, counts: memoryview) -> np.ndarray:
+    """Each count's share of their sum. Counts come in as few bytes as the largest of a text needs."""
+    counts = np.frombuffer(counts, f"u{len(counts) // len(ids)}").astype(np.float32)
+    return counts / counts.sum()
+
+
+def _ordered(examples: list) -> list:
+    """The examples (label, ids, counts) by label and by the bytes of ids and shares, whose copies are made only where labels and first bytes are equal."""
+    begin = lambda e: (e[0], e[1][:64].tobytes())
+    whole = lambda e: (e[1].tobytes(), _shares(e[1], e[2]).tobytes())
+    return [e for _, same in groupby(sorted(examples, key=begin), begin) for e in (lambda s: sorted(s, key=whole) if len(s) > 1 else s)(list(same))]
+
+
 class QualityModel:
     def __init__(self, weights: np.ndarray, buckets: int):
         self.weights, self.buckets = weights, buckets
@@ -78,20 +93,22 @@ class QualityModel:
         known = labels.where(F.col(label).isNotNull() & F.col("doc_id").isNotNull() & ~held_out()).select("doc_id", F.col(label).cast("int").alias("label"))
         chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id", "label").limit(max_rows)
         texts = docs.select(F.col("doc_id"), F.col("text").cast("string").alias("text"))
+        release(docs.sparkSession)
         rows = texts.join(F.broadcast(chosen), "doc_id").select("label", "text").mapInArrow(_features(buckets), "label int, ids binary, counts binary").toArrow()
+        # The ids and counts are looked at where they are.
         examples = [
-            (int(y), np.frombuffer(i, np.int32), np.frombuffer(c, np.float32) / np.float32(np.frombuffer(c, np.float32).sum()))
-            for y, i, c in zip(*(rows.column(k).to_pylist() for k in ("label", "ids", "counts")))
+            (int(y), np.frombuffer(i.as_buffer(), np.int32), memoryview(c.as_buffer()))
+            for y, i, c in zip(rows.column("label").to_pylist(), rows.column("ids"), rows.column("counts"))
         ]
-        del rows
-        examples.sort(key=lambda e: (e[0], e[1].tobytes(), e[2].tobytes()))  # the order rows arrive in must not matter
+        examples = _ordered(examples)  # the order rows arrive in must not matter
         rng = np.random.default_rng(seed)
         table = rng.uniform(-1 / dims, 1 / dims, (buckets, dims)).astype(np.float32)
         out = np.zeros((2, dims), np.float32)
         steps, done = max(1, epochs * len(examples)), 0
         for _ in range(epochs):
             for k in rng.permutation(len(examples)):
-                y, ids, share = examples[k]
+                y, ids, counts = examples[k]
+                share = _shares(ids, counts)
                 hidden = share @ table[ids]
                 z = out @ hidden
                 p = np.exp(z - z.max())
@@ -103,7 +120,8 @@ class QualityModel:
                 table[ids] -= (share * len(ids) ** 0.5)[:, None] * back
                 done += 1
         made = cls((table @ (out[1] - out[0])).astype(np.float32), buckets)
-        del examples, table
+        del examples, rows, table
+        ids = counts = None
         give_back()
         return made
 
